@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import fair_mix, matroska, secrets, warc
 from .near_dup import near_duplicates
 
 
@@ -15,5 +16,27 @@ def op1_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_near_duplicates": op1_near_duplicates}
-ORACLES: dict[str, str] = {}
+def op2_matroska(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return matroska.digests(matroska.store(table(spark, sf_dir, "documents")))
+
+
+def op4_fair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fair_mix.mix(table(spark, sf_dir, "documents"))
+
+
+def op5_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.find_secrets(table(spark, sf_dir, "documents")).drop("redacted")
+
+
+def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.archive_and_read(table(spark, sf_dir, "pages"))
+
+
+QUERIES = {
+    "op1_near_duplicates": op1_near_duplicates,
+    "op2_matroska": op2_matroska,
+    "op4_fair_mix": op4_fair_mix,
+    "op5_secrets": op5_secrets,
+    "op10_warc": op10_warc,
+}
+ORACLES = {"op4_fair_mix": fair_mix.ORACLE, "op10_warc": warc.ORACLE}
