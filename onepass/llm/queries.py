@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fair_mix, matroska, secrets, warc
+from . import fair_mix, matroska, phrases, secrets, warc
 from .near_dup import near_duplicates
 
 
@@ -20,6 +20,10 @@ def op2_matroska(spark: SparkSession, sf_dir: str) -> DataFrame:
     return matroska.digests(matroska.store(table(spark, sf_dir, "documents")))
 
 
+def op3_repeated_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return phrases.drop_repeats(table(spark, sf_dir, "documents")).drop("kept_text")
+
+
 def op4_fair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fair_mix.mix(table(spark, sf_dir, "documents"))
 
@@ -35,6 +39,7 @@ def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_near_duplicates": op1_near_duplicates,
     "op2_matroska": op2_matroska,
+    "op3_repeated_phrases": op3_repeated_phrases,
     "op4_fair_mix": op4_fair_mix,
     "op5_secrets": op5_secrets,
     "op10_warc": op10_warc,

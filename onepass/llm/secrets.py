@@ -29,7 +29,7 @@ CHARS = string.ascii_letters + string.digits + "+/_=-"
 ORDER = 2
 THRESHOLD = 0.5
 #: Labelled samples that the default detector is trained on, of each label.
-SAMPLES = 20_000
+SAMPLES = 4000
 
 
 def random_strings(n: int, seed: int = 1) -> list[str]:
