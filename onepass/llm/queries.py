@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fair_mix, matroska, phrases, secrets, warc
+from . import fair_mix, lm, matroska, phrases, secrets, warc
 from .near_dup import near_duplicates
 
 
@@ -32,6 +32,10 @@ def op5_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.find_secrets(table(spark, sf_dir, "documents")).drop("redacted")
 
 
+def op6_backoff_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score_documents(table(spark, sf_dir, "documents"))
+
+
 def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.archive_and_read(table(spark, sf_dir, "pages"))
 
@@ -42,6 +46,7 @@ QUERIES = {
     "op3_repeated_phrases": op3_repeated_phrases,
     "op4_fair_mix": op4_fair_mix,
     "op5_secrets": op5_secrets,
+    "op6_backoff_lm": op6_backoff_lm,
     "op10_warc": op10_warc,
 }
 ORACLES = {"op4_fair_mix": fair_mix.ORACLE, "op10_warc": warc.ORACLE}
