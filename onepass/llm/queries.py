@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fair_mix, lm, matroska, phrases, secrets, warc
+from . import decontaminate, fair_mix, langid, lm, matroska, phrases, quality, secrets, warc
 from .near_dup import near_duplicates
 
 
@@ -36,6 +36,18 @@ def op6_backoff_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lm.score_documents(table(spark, sf_dir, "documents"))
 
 
+def op7_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op9_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(table(spark, sf_dir, "documents"))
+
+
 def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.archive_and_read(table(spark, sf_dir, "pages"))
 
@@ -47,6 +59,9 @@ QUERIES = {
     "op4_fair_mix": op4_fair_mix,
     "op5_secrets": op5_secrets,
     "op6_backoff_lm": op6_backoff_lm,
+    "op7_decontaminate": op7_decontaminate,
+    "op8_quality": op8_quality,
+    "op9_language": op9_language,
     "op10_warc": op10_warc,
 }
 ORACLES = {"op4_fair_mix": fair_mix.ORACLE, "op10_warc": warc.ORACLE}
