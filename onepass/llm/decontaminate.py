@@ -12,6 +12,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -38,6 +39,14 @@ def seeds(h: np.ndarray, of: np.ndarray, mask: int) -> tuple[np.ndarray, np.ndar
     return tx.mix(total), tx.whole(of, n, SPAN)
 
 
+def lowered(col: pa.Array) -> pa.Array:
+    """Lower case of all letters; where the bytes are not UTF-8, of none (``ALNUM_LOWER`` lowers A-Z later)."""
+    try:
+        return pc.utf8_lower(col)
+    except pa.ArrowInvalid:
+        return col
+
+
 class Benchmark:
     """Seeds of all items, sorted by hash, with a bit table that most places of a document fail."""
 
@@ -46,7 +55,7 @@ class Benchmark:
         self.words: list[np.ndarray] = []
         codes, item, place = [], [], []
         self.short: dict[int, list[int]] = {}
-        for k, w in enumerate(w for _, t in items for w in tx.each_chunk(pa.array([t], pa.string()), tx.ALNUM_LOWER)):
+        for k, w in enumerate(w for _, t in items for w in tx.each_chunk(lowered(pa.array([t], pa.string())), tx.ALNUM_LOWER)):
             h = w.hashes()
             self.words.append(h)
             for m in range(len(MASKS)):
@@ -121,7 +130,7 @@ def _scan(shared):
     def run(batches):
         bench = shared.value
         for b in batches:
-            for w in tx.each_chunk(b.column(1), tx.ALNUM_LOWER):
+            for w in tx.each_chunk(lowered(b.column(1)), tx.ALNUM_LOWER):
                 h = w.hashes()
                 per_doc: list[dict[int, int]] = [{} for _ in range(w.last - w.first)]
                 hits = bench.hits(h, w.of)
@@ -147,7 +156,7 @@ def _seed_rows(lengths):
     def run(batches):
         for b in batches:
             ids, marks = (b.column(k).to_numpy(zero_copy_only=False) for k in (0, 2))
-            for w in tx.each_chunk(b.column(1), tx.ALNUM_LOWER):
+            for w in tx.each_chunk(lowered(b.column(1)), tx.ALNUM_LOWER):
                 h = w.hashes()
                 text = w.text_of_word()
                 parts = []
@@ -177,7 +186,7 @@ def _verify(batches):
         rows = []
         texts = {}
         for col in ("body", "item_text"):
-            for w in tx.each_chunk(b.column(col), tx.ALNUM_LOWER):
+            for w in tx.each_chunk(lowered(b.column(col)), tx.ALNUM_LOWER):
                 h = w.hashes()
                 texts.update({(col, w.first + d): h[w.of[d] : w.of[d + 1]] for d in range(w.last - w.first)})
         for k, shift in enumerate(b.column("shift").to_pylist()):

@@ -17,6 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 # Fixed patterns.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.ASCII | re.IGNORECASE)
@@ -171,3 +172,26 @@ def find_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """
     scan = _scan(model or default_model(), threshold, redact)
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("body")).mapInArrow(scan, SPANS)
+
+
+def redact_documents(docs: DataFrame, text_col: str = "text", model: Markov | None = None, threshold: float = THRESHOLD) -> DataFrame:
+    """``docs`` with secrets in ``text_col`` replaced, and a column ``changed``; all other columns pass through.
+
+    A null text stays null.  A column of that name that ``docs`` already has is replaced.
+    """
+    docs = docs.drop("changed")
+    model = model or default_model()
+    place = docs.columns.index(text_col)
+
+    def run(batches):
+        for b in batches:
+            texts, changed = [], []
+            for x in b.column(place):
+                text = x.as_py()
+                spans = all_spans(text, base_spans(text), model, threshold) if text else []
+                texts.append(redacted(text, spans) if spans else text)
+                changed.append(bool(spans))
+            columns = [pa.array(texts, pa.string()) if k == place else c for k, c in enumerate(b.columns)]
+            yield pa.RecordBatch.from_arrays([*columns, pa.array(changed, pa.bool_())], names=[*b.schema.names, "changed"])
+
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("changed", T.BooleanType())]))
