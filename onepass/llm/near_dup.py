@@ -11,14 +11,16 @@ positions at each deeper node keep a pair's line alive with probability 0.89 a
 tree at any depth.
 
 What is compared in a node is the signatures; pairs whose signatures agree on
-at least ``SCREEN`` of the positions (4 standard deviations below 0.75) go on
-to be confirmed on their full sets.  First each node offers a maximum spanning
-forest of its likely pairs.  What these confirm is merged into components, and
-only pairs of different components are offered in the second round.  So a
-group of thousands of copies costs links in proportion to its size, and no
-link between components is lost.  A node above ``LIMIT`` classes whose members
-all belong to one component is finished; that is found by comparing all with
-one pivot.
+at least ``SCREEN`` of the positions (4 standard deviations below 0.75) are
+likely.  Each node offers a maximum spanning forest of its likely pairs, which
+are confirmed on their full sets.  The offered pairs join classes to families:
+every likely pair of any node lies within one.  The confirmed ones join them to
+components.  Where a family has several components, its members are compared
+again, on full sets and only across components, in blocks of bounded size.  So a
+group of thousands of copies costs links in proportion to its size, no pairs of
+one group are listed, and no link between components is lost.  A node above
+``LIMIT`` classes whose members all belong to one component is finished; that
+is found by comparing all with one pivot.
 """
 
 from __future__ import annotations
@@ -104,51 +106,68 @@ def _groups(batches):
         yield pa.Table.from_batches(held)
 
 
-def _agreement(sig: np.ndarray, i: int) -> np.ndarray:
-    return (sig == sig[i]).mean(axis=1)
-
-
-def _compare(second: bool):
-    """Compares the members of each node exhaustively.
-
-    First round: a maximum spanning forest of the likely pairs.  Second: the
-    likely pairs of different components that the forest did not offer.
-    """
-
-    def run(batches):
-        for t in _groups(batches):
-            n = t.num_rows
-            sig = np.ascontiguousarray(t.column("sig").combine_chunks().values.to_numpy().reshape(n, SIZE).astype(np.uint16))
-            size = t.column("n_shingles").to_numpy().astype(float)
-            comp = np.unique(t.column("comp").to_numpy(zero_copy_only=False), return_inverse=True)[1] if second else None
-            best = np.full(n, -1.0)
-            link = np.full(n, -1)
-            forest = set()
-            free = np.ones(n, bool)
-            likely: list[tuple[int, int]] = []
-            at = 0
-            for _ in range(n):  # Prim's algorithm; a row of agreements at a time
-                free[at] = False
-                if best[at] >= SCREEN:
-                    forest.add((min(at, link[at]), max(at, link[at])))
-                s = _agreement(sig, at)
-                s[np.minimum(size, size[at]) < 0.75 * np.maximum(size, size[at])] = 0
-                if second:
-                    other = np.flatnonzero((s >= SCREEN) & (comp != comp[at]))
-                    likely += [(at, j) for j in other.tolist() if j > at]
-                better = s > best
-                best[better], link[better] = s[better], at
-                left = np.flatnonzero(free)
-                if not len(left):
-                    break
-                at = int(left[np.argmax(best[left])])
+def _likeness(sig: np.ndarray, size: np.ndarray, i: int) -> np.ndarray:
+    """Share of positions on which each signature agrees with the ``i``-th; 0 where the sizes rule the pair out."""
+    s = (sig == sig[i]).mean(axis=1)
+    s[np.minimum(size, size[i]) < 0.75 * np.maximum(size, size[i])] = 0
+    return s
+
+
+def _compare(batches):
+    """A maximum spanning forest of the likely pairs of each node, by Prim's algorithm, a row of agreements at a time."""
+    for t in _groups(batches):
+        n = t.num_rows
+        sig = np.ascontiguousarray(t.column("sig").combine_chunks().values.to_numpy().reshape(n, SIZE).astype(np.uint16))
+        size = t.column("n_shingles").to_numpy().astype(float)
+        best, link, free = np.full(n, -1.0), np.full(n, -1), np.ones(n, bool)
+        forest, at = [], 0
+        while True:
+            free[at] = False
+            if best[at] >= SCREEN:
+                forest.append((min(at, link[at]), max(at, link[at])))
+            left = np.flatnonzero(free)
+            if not len(left):
+                break
+            s = _likeness(sig, size, at)
+            better = s > best
+            best[better], link[better] = s[better], at
+            at = int(left[np.argmax(best[left])])
+        if forest:
+            cls = t.column("cls")
+            a, b = (cls.take(pa.array([p[k] for p in forest])).combine_chunks() for k in (0, 1))
+            yield pa.RecordBatch.from_arrays([a, b], names=["a", "b"])
+
+
+def _across(batches):
+    """Of each block of a family: pairs of different components that are confirmed on full sets, as few as join them."""
+    for t in _groups(batches):
+        n = t.num_rows
+        sig = np.ascontiguousarray(t.column("sig").combine_chunks().values.to_numpy().reshape(n, SIZE).astype(np.uint16))
+        size = t.column("n_shingles").to_numpy().astype(float)
+        root = np.unique(np.array(t.column("comp").to_pylist(), object), return_inverse=True)[1]
+        sets = [flat[at[i] : at[i + 1]] for flat, at in shingle_sets(t.column("body").combine_chunks()) for i in range(len(at) - 1)]
+        links = []
+        for i in range(n):
+            s = _likeness(sig, size, i)
+            s[: i + 1] = 0
+            for j in sorted(np.flatnonzero((s >= SCREEN) & (root != root[i])).tolist(), key=lambda j: -s[j]):
+                if root[i] != root[j] and similar(sets[i], sets[j]):
+                    root[root == root[j]] = root[i]
+                    links.append((i, j))
+        if links:
             cls = t.column("cls")
-            out = [p for p in likely if p not in forest] if second else sorted(forest)
-            if out:
-                a, b = (cls.take(pa.array([p[k] for p in out])).combine_chunks() for k in (0, 1))
-                yield pa.RecordBatch.from_arrays([a, b], names=["a", "b"])
+            a, b = (cls.take(pa.array([p[k] for p in links])).combine_chunks() for k in (0, 1))
+            yield pa.RecordBatch.from_arrays([a, b], names=["a", "b"])
 
-    return run
+
+def similar(p: np.ndarray, q: np.ndarray) -> bool:
+    """Whether two sets, sorted and without repeats, have a similarity of at least 0.75; empty ones do not."""
+    small, large = (p, q) if len(p) <= len(q) else (q, p)
+    if not len(small) or 100 * len(small) < 75 * len(large):
+        return False
+    at = np.minimum(np.searchsorted(large, small), len(large) - 1)
+    both = int((large[at] == small).sum())
+    return 100 * both >= 75 * (len(p) + len(q) - both)
 
 
 def _confirm(batches):
@@ -163,11 +182,7 @@ def _confirm(batches):
             for flat, at in shingle_sets(b.column(text).take(pa.array([place[x] for x in wanted], pa.int64()))):
                 for i in range(len(at) - 1):
                     sets[next(got)] = flat[at[i] : at[i + 1]]
-        ok = []
-        for x, y in zip(b.column("a").to_pylist(), b.column("b").to_pylist()):
-            p, q = sets[x], sets[y]
-            both = len(np.intersect1d(p, q, assume_unique=True))
-            ok.append(len(p) > 0 and 100 * both >= 75 * (len(p) + len(q) - both))
+        ok = [similar(sets[x], sets[y]) for x, y in zip(b.column("a").to_pylist(), b.column("b").to_pylist())]
         yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b"), pa.array(ok, pa.bool_())], names=["a", "b", "ok"])
 
 
@@ -206,9 +221,8 @@ def _links(tables: Tables, rows: DataFrame, sketch: DataFrame, classes: DataFram
     small = [level.filter(F.col("members") <= LIMIT)]
     large = level.filter(F.col("members") > LIMIT)
     light = classes.select("cls", "n_shingles", "sig")
-    body: DataFrame | None = None
     confirmed: list[DataFrame] = []
-    roots: DataFrame | None = None
+    offered: list[DataFrame] = []
     for depth in range(MAX_DEPTH):
         if large.isEmpty():
             break
@@ -216,11 +230,9 @@ def _links(tables: Tables, rows: DataFrame, sketch: DataFrame, classes: DataFram
             # What branching has not split so far is likely one group of copies: compare all with a pivot.
             pivots = large.groupBy("node").agg(F.min_by("cls", F.xxhash64("cls", "node")).alias("pivot"))
             near = large.join(pivots, "node").select(F.least("cls", "pivot").alias("a"), F.greatest("cls", "pivot").alias("b")).filter("a <> b").distinct()
-            likely = _likely(near, light)
-            body = _bodies(tables, rows, sketch, likely)
-            confirmed.append(tables.save(_confirmed(likely, body)))
-            roots = tables.save(connected(tables, _all(confirmed)))
-            marked = large.join(roots, large.cls == roots.node.alias("r"), "left").select(large.node, large.cls, "members", F.coalesce("root", "cls").alias("comp"))
+            offered.append(tables.save(_likely(near, light)))
+            confirmed.append(tables.save(_confirmed(offered[-1], _bodies(tables, rows, sketch, offered[-1]))))
+            marked = _labelled(large, connected(tables, _all(confirmed)), "comp")
             sizes = marked.groupBy("node", "comp").agg(F.count("*").alias("n")).groupBy("node").agg(F.count("*").alias("comps"), F.sum(F.col("n") * F.col("n")).alias("inside"))
             judged = large.join(sizes, "node").filter("comps > 1").withColumn("open", (F.col("members") * F.col("members") - F.col("inside")) / 2)
             few = (F.col("members") <= WIDE) & (F.col("open") <= 64 * F.col("members"))
@@ -233,22 +245,27 @@ def _links(tables: Tables, rows: DataFrame, sketch: DataFrame, classes: DataFram
         small.append(level.filter(F.col("members") <= LIMIT))
         large = level.filter(F.col("members") > LIMIT)
     else:
-        # Beyond the last level a node is compared with its pivots only in part; its members are dealt on in blocks.
-        small.append(_blocks(large))
+        # What MAX_DEPTH levels have not split is compared in blocks.
+        rest = _labelled(large.withColumnRenamed("node", "family"), connected(tables, _all(confirmed)), "comp")
+        small.append(_blocks(rest).select("node", "cls", F.lit(0).alias("members")))
     nodes = _all(small).select("node", "cls")
-    full = tables.save(nodes.join(light, "cls"))
-    offered = tables.save(_dealt(full).mapInArrow(_compare(False), "a binary, b binary").distinct())
-    body = _bodies(tables, rows, sketch, offered)
-    confirmed.append(tables.save(_confirmed(offered, body)))
-    roots = tables.save(connected(tables, _all(confirmed)))
-    known = full.join(roots, full.cls == roots.node.alias("r"), "left").select(full.node, full.cls, "n_shingles", "sig", F.coalesce("root", "cls").alias("comp"))
-    spread = known.groupBy("node").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("node")
-    again = tables.save(_dealt(known.join(spread, "node")).mapInArrow(_compare(True), "a binary, b binary").distinct().join(offered, ["a", "b"], "left_anti"))
-    body = _bodies(tables, rows, sketch, again)
-    confirmed.append(tables.save(_confirmed(again, body)))
+    offered.append(tables.save(_dealt(nodes.join(light, "cls")).mapInArrow(_compare, "a binary, b binary").distinct()))
+    confirmed.append(tables.save(_confirmed(offered[-1], _bodies(tables, rows, sketch, offered[-1]))))
+    family = connected(tables, _all(offered)).select(F.col("node").alias("cls"), F.col("root").alias("family"))
+    members = _labelled(family, connected(tables, _all(confirmed)), "comp")
+    several = members.groupBy("family").agg(F.count("*").alias("members"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("family", "members")
+    blocks = tables.save(_blocks(members.join(several, "family")))
+    body = _bodies(tables, rows, sketch, blocks.select(F.col("cls").alias("a"), F.col("cls").alias("b")))
+    confirmed.append(tables.save(_dealt(blocks.join(light, "cls").join(body, "cls")).mapInArrow(_across, "a binary, b binary")))
     return _all(confirmed)
 
 
+def _labelled(rows: DataFrame, roots: DataFrame, name: str) -> DataFrame:
+    """``rows`` with the root of each class, or the class itself."""
+    roots = roots.select(F.col("node").alias("cls"), "root")
+    return rows.join(roots, "cls", "left").withColumn(name, F.coalesce("root", "cls")).drop("root")
+
+
 def _all(frames: list[DataFrame]) -> DataFrame:
     out = frames[0]
     for f in frames[1:]:
@@ -268,13 +285,22 @@ def _likely(pairs: DataFrame, light: DataFrame) -> DataFrame:
     return pairs.join(a, "a").join(b, "b").filter(same >= int(SCREEN * SIZE)).select("a", "b")
 
 
-def _blocks(large: DataFrame, width: int = WIDE // 2) -> DataFrame:
-    """All pairs of a node's members, as nodes of two blocks each."""
-    parts = F.greatest(F.lit(1), F.ceil(F.col("members") / width)).cast("int")
-    dealt = large.withColumn("parts", parts).withColumn("mine", F.pmod(F.xxhash64("cls"), F.col("parts")).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
-    met = dealt.select("node", "cls", "mine", "members", other.alias("other"))
-    return met.select(F.xxhash64("node", F.least("mine", "other"), F.greatest("mine", "other")).alias("node"), "cls", "members")
+def _blocks(members: DataFrame, width: int = WIDE // 2) -> DataFrame:
+    """All pairs of a family's members, as nodes ``(node, cls, comp)`` of one or two blocks each.
+
+    A component is kept together as far as a block holds it, and two blocks of one component are not paired.
+    """
+    parts = F.ceil(F.col("members") / width)
+    dealt = members.withColumn("part", F.pmod(F.xxhash64("comp"), parts))
+    sizes = dealt.groupBy("family", "part").agg(F.count("*").alias("n"), F.when(F.min("comp") == F.max("comp"), F.min("comp")).alias("only"))
+    dealt = dealt.join(sizes.select("family", "part", "n"), ["family", "part"]).withColumn("block", F.struct("part", F.pmod(F.xxhash64("cls"), F.ceil(F.col("n") / width)).alias("sub")))
+    named = sizes.select("family", "only", F.explode(F.transform(F.sequence(F.lit(0).cast("long"), F.ceil(F.col("n") / width) - 1), lambda k: F.struct(F.col("part"), k.alias("sub")))).alias("other"))
+    mine = dealt.select("family", "cls", "comp", "block")
+    met = mine.join(named, "family").filter("only is null or only <> comp")
+    own = met.select(F.xxhash64("family", F.least("block", "other"), F.greatest("block", "other")).alias("node"), "cls", "comp", "block", "family", "other")
+    # The other side of each pair of blocks takes part too, where its blocks are all of one component.
+    back = own.select("node", "family", F.col("other").alias("block")).distinct().join(mine, ["family", "block"]).select("node", "cls", "comp")
+    return own.select("node", "cls", "comp").union(back).distinct()
 
 
 def _bodies(tables: Tables, rows: DataFrame, sketch: DataFrame, pairs: DataFrame) -> DataFrame:
