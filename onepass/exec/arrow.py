@@ -47,14 +47,14 @@ class Spool:
         yield from self.held
 
 
-def prepare(df: DataFrame, p: Program, salted: bool = False) -> DataFrame:
+def prepare(df: DataFrame, p: Program) -> DataFrame:
     order = [F.col(c) for c in p.part] + [F.col(c).asc() if d == "asc" else F.col(c).desc() for c, d in p.sort]
     return df.select(*sorted(p.reads)).repartition(*p.part).sortWithinPartitions(*order)
 
 
 def run(df: DataFrame, p: Program, schema: StructType) -> DataFrame:
     """The program's output with the given schema; Exchange, Sort and MapInArrow lie directly on each other."""
-    arrow = to_arrow_schema(schema, timezone="UTC")
+    arrow = to_arrow_schema(schema)
     two = p.loops > 1
 
     def step(batches):

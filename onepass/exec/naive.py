@@ -2,13 +2,18 @@
 
 from __future__ import annotations
 
+from itertools import groupby
+
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from ..rel import interp
-from ..rel.expr import TRUE, Expr
-from ..rel.ir import Group, Join, Rel, scan_of, transform
+from ..rel.expr import TRUE, evaluate
+from ..rel.ir import Group, Join, Rel, Scan, scan_of, transform
 from ..rel.to_spark import to_spark
+from ..udo.ir import RUNTIME
 
 
 def simplify(rel: Rel, part: tuple[str, ...]) -> Rel:
@@ -54,32 +59,42 @@ def run_prepartitioned(df: DataFrame, rel: Rel, part: tuple[str, ...]) -> DataFr
 
 
 def run_quadratic(df: DataFrame, rel: Rel, part: tuple[str, ...]) -> DataFrame:
-    """For a join of two sides of several rows each: both are built in one pass of the group, then nested loops pair them."""
-    if not isinstance(rel, Join) or not all(isinstance(c, Group) for c in rel.children):
-        raise ValueError("a join of two groupings is asked for")
+    """For a join of two groupings of several rows each: both are folded in one pass of the group, then nested loops pair them."""
+    if not isinstance(rel, Join) or rel.how != "inner" or rel.residual != TRUE or not all(isinstance(c, Group) and isinstance(c.child, Scan) for c in rel.children):
+        raise ValueError("a join of two groupings of the input is asked for")
     schema = to_spark(rel, df).schema
+    arrow = to_arrow_schema(schema)
+    sides = rel.children
     cols = scan_of(rel).cols
-    left, right = rel.children
-    fresh = [c for c in rel.cols if c not in left.cols]
-
-    def operate(pdf: pd.DataFrame) -> pd.DataFrame:
-        a, b = (_side(pdf, s) for s in (left, right))
-        out = []
-        for x in a.to_dict("records"):
-            for y in b.to_dict("records"):
-                if all(x[p] == y[q] for p, q in rel.on):
-                    out.append([*(x[c] for c in left.cols), *(y[c] for c in fresh)])
-        return pd.DataFrame(out, columns=list(rel.cols))
-
-    return df.select(*cols).groupBy(*part).applyInPandas(operate, schema)
-
-
-def _side(pdf: pd.DataFrame, g: Group) -> pd.DataFrame:
-    named = {a.out: (_source(a.src), a.fn) for a in g.aggs}
-    return pdf.groupby(list(g.keys), dropna=False).agg(**named).reset_index()
-
-
-def _source(e: Expr | None) -> str:
-    if e is None or e == TRUE or e.op != "col":
-        raise ValueError("aggregates of columns are asked for")
-    return e.args[0]
+    fresh = [c for c in rel.cols if c not in sides[0].cols]
+
+    def built(rows: list[dict], g: Group) -> list[dict]:
+        groups: dict[tuple, list] = {}
+        for r in rows:
+            k = tuple(r[c] for c in g.keys)
+            cells = groups.setdefault(k, [0 if a.fn == "count" else None for a in g.aggs])
+            for i, a in enumerate(g.aggs):
+                cells[i] = RUNTIME[f"fold_{a.fn}"](cells[i], 1 if a.src is None else evaluate(a.src, r))
+        return [dict(zip(g.cols, (*k, *v))) for k, v in groups.items()]
+
+    def step(batches):
+        rows = (r for b in batches for r in b.to_pylist())
+        out: list[tuple] = []
+        for _, group in groupby(rows, key=lambda r: tuple(r[c] for c in part)):
+            held = list(group)
+            a, b = (built(held, s) for s in sides)
+            for x in a:
+                for y in b:
+                    if all(x[p] is not None and x[p] == y[q] for p, q in rel.on):
+                        out.append((*(x[c] for c in sides[0].cols), *(y[c] for c in fresh)))
+            if len(out) >= 10_000:
+                yield _batch(out, arrow)
+                out = []
+        yield _batch(out, arrow)
+
+    return df.select(*cols).repartition(*part).sortWithinPartitions(*part).mapInArrow(step, schema)
+
+
+def _batch(rows: list[tuple], schema: pa.Schema) -> pa.RecordBatch:
+    cols = list(zip(*rows)) if rows else [()] * len(schema)
+    return pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(cols, schema)], schema=schema)

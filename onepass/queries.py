@@ -7,9 +7,12 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from . import api, workloads
-from .exec import naive
+from .compose import fuse
+from .exec import arrow, naive
+from .rel.expr import col
 from .rel.to_spark import to_spark
-from .synth import check, cegis
+from .synth import cegis, check
+from .udo.ir import Emit, Fold, Guarded, Pass, Program, Reset, SetFlag, cell, flag
 
 Query = Callable[[SparkSession, str], DataFrame]
 #: Seconds that a registered query may search before the original plan stands.
@@ -40,6 +43,32 @@ def optimised(w: workloads.Workload, backend: str = "auto", prefer_search: bool
     return run
 
 
+def given(w: workloads.Workload, p: Program) -> Query:
+    """A program that was written by hand, once verified against its query."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        if p not in _verified:
+            verdict = check.verify(p, w.rel, QUICK, w.unique)
+            if not verdict.ok:
+                raise AssertionError(f"refuted on {verdict.counterexample}")
+            _verified.add(p)
+        df = w.frame(spark, sf_dir)
+        return arrow.run(df, p, to_spark(w.rel, df).schema)
+
+    return run
+
+
+_verified: set[Program] = set()
+
+
+def last_view_within(limit: int) -> Program:
+    """Purchases that are the first after a view at most ``limit`` earlier: one flag, and the time of the last view in a cell."""
+    view, buy = col("ty").eq("view"), col("ty").eq("purchase")
+    near = buy & flag(0) & (col("us") - cell(0) <= limit)
+    cmds = (Guarded(view, (SetFlag(0, True), Reset(0), Fold(0, col("us")))), Guarded(near, (Emit((("u", col("u")), ("c", col("c")))),)), Guarded(buy, (SetFlag(0, False),)))
+    return Program(("u",), (("us", "asc"),), (Pass(cmds),), ("max",), 1, ("u", "c"))
+
+
 def original(w: workloads.Workload) -> Query:
     return lambda spark, sf_dir: to_spark(w.rel, w.frame(spark, sf_dir))
 
@@ -64,6 +93,7 @@ def queries() -> dict[str, Query]:
         q[f"{n}_original"] = original(x)
         if not x.refused and n != "w1f":
             q[f"{n}_arrow"] = optimised(x, "arrow", n in FLAGS)
+    q["w1f"] = given(w["w1f"], last_view_within(3 * 86_400_000_000))
     for n in FLAGS:
         q[f"{n}_window"] = optimised(w[n], "window", True)
     for n in FOLDS:
@@ -88,9 +118,6 @@ def _programs(x: workloads.Workload):
 
 
 def _fused_union(x: workloads.Workload, merged: bool) -> Query:
-    from .compose import fuse
-    from .exec import arrow
-
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         df = x.frame(spark, sf_dir)
         schema = to_spark(x.rel, df).schema
@@ -106,9 +133,6 @@ def _fused_union(x: workloads.Workload, merged: bool) -> Query:
 
 
 def _fused_join(x: workloads.Workload) -> Query:
-    from .compose import fuse
-    from .exec import arrow
-
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         df = x.frame(spark, sf_dir)
         return arrow.run(df, fuse.join_merged(_programs(x), x.rel.cols), to_spark(x.rel, df).schema)
