@@ -19,10 +19,14 @@ SLICES = 4
 
 
 def replay(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The events as a stream of ``SLICES`` files in order of time: a small copy is written first."""
+    """The events as a stream of files in order of time, one for each of ``SLICES`` spans: a copy is written first."""
     e = io.read(spark, sf_dir, "events").select(F.col("user_id").alias("u"), F.col("ts").cast("timestamp").alias("ts"), F.col("event_type").alias("ty"), F.round(F.col("value") * 100).cast("bigint").alias("c"))
     path = io.scratch(spark, "events-slices")
-    e.repartitionByRange(SLICES, "ts").write.parquet(path)
+    lo, hi = e.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts"))).first()
+    step = ((hi or 0) - (lo or 0)) // SLICES + 1
+    for k in range(SLICES):  # one after another, as a file source reads in order of modification
+        span = (F.unix_micros("ts") - F.lit(lo or 0)) / step
+        e.filter(F.floor(span) == k).coalesce(1).write.mode("append").parquet(path)
     return io.read_stream(spark, path, e.schema)
 
 
@@ -109,10 +113,11 @@ def run_operator(df: DataFrame, p: Program, time: str, schema: str, delay: str =
     cols = sorted(p.reads | {time})
 
     def step(key, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        seen, told = pickle.loads(state.get[0]) if state.exists else ([], 0)
+        seen, told, done = pickle.loads(state.get[0]) if state.exists else ([], 0, pd.Timestamp(0))
         for b in batches:
-            seen += b[cols].astype(object).to_dict("records")
-        mark = pd.Timestamp(state.getCurrentWatermarkMs(), unit="ms")
+            # Rows that are not after what was replayed already are late: dropped, never folded.
+            seen += [r for r in b[cols].astype(object).to_dict("records") if r[time] > done]
+        mark = max(done, pd.Timestamp(state.getCurrentWatermarkMs(), unit="ms"))
         seen.sort(key=order_key(p))
         ready = [r for r in seen if r[time] <= mark]
         out = [t for t in compiled(p)(ready)]
@@ -120,7 +125,7 @@ def run_operator(df: DataFrame, p: Program, time: str, schema: str, delay: str =
         if len(ready) < len(seen):
             ahead = min(r[time] for r in seen if r[time] > mark)
             state.setTimeoutTimestamp(int(ahead.timestamp() * 1000) + 1)
-        state.update((pickle.dumps((seen, told)),))
+        state.update((pickle.dumps((seen, told, mark)),))
         if fresh:
             yield pd.DataFrame(fresh, columns=names)
 
