@@ -13,7 +13,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..rel.expr import col
 from ..sources import io
-from ..udo.ir import Emit, Guarded, Pass, Program, SetFlag, compiled, flag, order_key
+from ..udo.ir import Emit, Guarded, Machine, Pass, Program, SetFlag, flag, order_key
 
 SLICES = 4
 
@@ -103,31 +103,29 @@ def run_operator(df: DataFrame, p: Program, time: str, schema: str, delay: str =
     """A one-pass operator on a stream.
 
     A group's rows wait in its state until the watermark has passed them, and
-    are then replayed in order.  The program's own state goes along as the rows
-    since its last neutral point are kept; rows behind the watermark are
-    dropped, never folded late.
+    then go through the program in order; of them only the program's own state
+    stays, which is constant.  Rows behind the watermark are dropped, never
+    folded late.
     """
-    if p.loops != 1:
-        raise ValueError("only programs of one pass can be streamed")
+    Machine(p)
     names = [x.split()[0] for x in schema.split(", ")]
     cols = sorted(p.reads | {time})
 
     def step(key, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        seen, told, done = pickle.loads(state.get[0]) if state.exists else ([], 0, pd.Timestamp(0))
+        waiting, kept, done = pickle.loads(state.get[0]) if state.exists else ([], None, pd.Timestamp(0))
         for b in batches:
-            # Rows that are not after what was replayed already are late: dropped, never folded.
-            seen += [r for r in b[cols].astype(object).to_dict("records") if r[time] > done]
+            # Rows that are not after what went through already are late.
+            waiting += [r for r in b[cols].astype(object).to_dict("records") if r[time] > done]
         mark = max(done, pd.Timestamp(state.getCurrentWatermarkMs(), unit="ms"))
-        seen.sort(key=order_key(p))
-        ready = [r for r in seen if r[time] <= mark]
-        out = [t for t in compiled(p)(ready)]
-        fresh, told = out[told:], len(out)
-        if len(ready) < len(seen):
-            ahead = min(r[time] for r in seen if r[time] > mark)
-            state.setTimeoutTimestamp(int(ahead.timestamp() * 1000) + 1)
-        state.update((pickle.dumps((seen, told, mark)),))
-        if fresh:
-            yield pd.DataFrame(fresh, columns=names)
+        machine = Machine(p, kept)
+        waiting.sort(key=order_key(p))
+        out = [t for r in waiting if r[time] <= mark for t in machine.step(r)]
+        waiting = [r for r in waiting if r[time] > mark]
+        if waiting:
+            state.setTimeoutTimestamp(int(min(r[time] for r in waiting).timestamp() * 1000) + 1)
+        state.update((pickle.dumps((waiting, machine.state, mark)),))
+        if out:
+            yield pd.DataFrame(out, columns=names)
 
     return df.select(*cols).withWatermark(time, delay).groupBy(*p.part).applyInPandasWithState(step, schema, "held binary", "append", GroupStateTimeout.EventTimeTimeout)
 

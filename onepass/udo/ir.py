@@ -13,7 +13,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
-from ..rel.expr import TRUE, Expr, columns, show, walk
+from ..rel.expr import TRUE, Expr, columns, evaluate, show, walk
 
 
 def cell(i: int) -> Expr:
@@ -249,6 +249,51 @@ def compiled(p: Program) -> Callable:
     return space["operator"]
 
 
+class Machine:
+    """A one-pass program a row at a time, with a state that can be kept; it cannot look at the next row."""
+
+    def __init__(self, p: Program, state: tuple | None = None):
+        if p.loops != 1 or any(x.op == "end" for c in p.passes[0].cmds for e in _exprs(c) for x in walk(e)):
+            raise ValueError("the program has two passes or looks ahead")
+        self.p = p
+        self.flags, self.cells, self.memo, self.stopped = state or ([False] * p.n_flags, [0 if f == "count" else None for f in p.cells], None, False)
+
+    @property
+    def state(self) -> tuple:
+        return self.flags, self.cells, self.memo, self.stopped
+
+    def step(self, row: dict) -> list[tuple]:
+        def other(e: Expr):
+            if e.op == "cell":
+                return self.cells[e.args[0]]
+            if e.op == "flag":
+                return self.flags[e.args[0]]
+            if e.op == "memo":
+                return self.memo and self.memo[e.args[0]]
+            if e.op == "same":
+                return self.memo is not None and all(self.memo[c] == row[c] for c in e.args)
+            return RUNTIME["div"](*(evaluate(a, row, other) for a in e.args))
+
+        out: list[tuple] = []
+        for c in self.p.passes[0].cmds:
+            if self.stopped or evaluate(c.guard, row, other) is not True:
+                continue
+            for a in c.actions:
+                if isinstance(a, SetFlag):
+                    self.flags[a.i] = a.on
+                elif isinstance(a, Reset):
+                    self.cells[a.i] = 0 if self.p.cells[a.i] == "count" else None
+                elif isinstance(a, Fold):
+                    self.cells[a.i] = RUNTIME[f"fold_{self.p.cells[a.i]}"](self.cells[a.i], evaluate(a.src, row, other))
+                elif isinstance(a, Memo):
+                    self.memo = row
+                elif isinstance(a, Break):
+                    self.stopped = True
+                else:
+                    out.append(tuple(evaluate(e, row, other) for _, e in a.items))
+        return out
+
+
 def order_key(p: Program):
     """Sort key of rows within a group: NULLs first going up, last going down, as in Spark."""
 
