@@ -114,11 +114,12 @@ class Parser:
             c = codes[first[:live] + i][:, None]
             to = self.table[state[:live] * WIDTH + c]
             stuck = to < 0
-            count[:live] += stuck
-            # A phrase ends before this symbol, which opens the next; one the language has never seen is a phrase itself.
+            # An open phrase ends before this symbol, which opens the next; one the language has never seen is a phrase itself.
             again = self.table[roots * WIDTH + c]
+            count[:live] += stuck & (state[:live] != roots)
+            count[:live] += stuck & (again < 0)
             state[:live] = np.where(stuck, np.where(again < 0, roots, again), to)
-        return count + (sizes > 0)[:, None]
+        return count + (state != roots)
 
 
 def _codes(b: np.ndarray) -> np.ndarray:
