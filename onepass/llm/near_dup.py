@@ -4,23 +4,25 @@ A document is its set of distinct 5-word shingles (64-bit hashes).  Documents
 with equal sets are one class from the start.  Each class has a signature of
 minwise tokens.  In each of ``trees`` independent trees, a class follows the
 branches named by the tokens at a node's chosen positions; a node that few
-classes reach is compared exhaustively, a larger one branches further.  A pair
-of similarity 0.75 stays together on one chosen token with probability 0.75, so
-16 trees miss it at the first level with probability 0.25 ** 16, and two chosen
-positions at each deeper node keep a pair's line alive with probability 0.89 a
-tree at any depth.
-
-What is compared in a node is the signatures; pairs whose signatures agree on
-at least ``SCREEN`` of the positions (4 standard deviations below 0.75) are
-likely.  Each node offers a maximum spanning forest of its likely pairs, which
-are confirmed on their full sets.  The offered pairs join classes to families:
-every likely pair of any node lies within one.  The confirmed ones join them to
-components.  Where a family has several components, its members are compared
-again, on full sets and only across components, in blocks of bounded size.  So a
-group of thousands of copies costs links in proportion to its size, no pairs of
-one group are listed, and no link between components is lost.  A node above
-``LIMIT`` classes whose members all belong to one component is finished; that
-is found by comparing all with one pivot.
+classes reach is compared exhaustively, a larger one branches further, on four
+thirds of a position on average, so that pairs below 0.75 die out.  A pair of
+similarity 0.75 stays together on one chosen token with probability 0.75, so 16
+trees miss it at the first level with probability 0.25 ** 16.
+
+What is compared in a node is the signatures; pairs that agree on at least
+``SCREEN`` of the positions (4 standard deviations below 0.75) are likely.  Each
+node offers a maximum spanning forest of its likely pairs; these join classes
+to families, so that every likely pair of any node lies within one.  Nodes of
+later trees whose members are of one family already have nothing to add, and a
+node above ``LIMIT`` classes is compared with a pivot, which makes a group of
+copies one family; only what stays of several families branches on.
+
+Each family is then compared on full sets, in descending order of agreement
+and only across what is not linked yet, in blocks of bounded size; a family
+above a block first has its offered pairs confirmed, so that blocks of one
+component need not meet.  So a group of thousands of copies costs work in
+proportion to its size, no pairs of a group are listed, and no link between
+components is lost.
 """
 
 from __future__ import annotations
@@ -36,13 +38,19 @@ from . import text as tx
 from .components import connected
 from .store import Tables
 
-WORDS, SIZE, TREES, LIMIT, SCREEN = 5, 128, 16, 128, 0.60
-#: Nodes up to this size are compared where pairs of different components are few.
+WORDS, SIZE, TREES, LIMIT, SCREEN = 5, 128, 16, 1024, 0.60
+#: Trees that are grown before the others, whose nodes within one family are skipped.
+FIRST_TREES = 4
+#: Nodes up to this size are compared where few pairs are of different families.
 WIDE = 4096
+#: Members of a block of a family.
+BLOCK = 2048
 MAX_DEPTH = 40
 U = np.uint64
+#: Minwise tokens that paths choose from; of the others, and of these for comparing, only the last byte is kept.
+PATH = 32
 FACTORS = np.random.default_rng(7).integers(0, 1 << 63, SIZE, dtype=np.uint64) * U(2) + U(1)
-SKETCH = "row_id long, mark long, n_shingles long, cls binary, sig array<int>"
+SKETCH = "row_id long, mark long, n_shingles long, cls binary, path array<int>, sig binary"
 
 
 def shingle_sets(col: pa.Array, k: int = WORDS) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -82,9 +90,10 @@ def _sketch(batches):
                     b.column(1).slice(out, len(n)),
                     pa.array(n.astype(np.int64)),
                     pa.array([x.tobytes() for x in digest], pa.binary()),
-                    pa.ListArray.from_arrays(pa.array(np.arange(0, len(n) * SIZE + 1, SIZE, dtype=np.int32)), pa.array(sig.ravel())),
+                    pa.ListArray.from_arrays(pa.array(np.arange(0, len(n) * PATH + 1, PATH, dtype=np.int32)), pa.array(sig[:, :PATH].ravel())),
+                    pa.array([x.tobytes() for x in sig.astype(np.uint8)], pa.binary()),
                 ],
-                names=["row_id", "mark", "n_shingles", "cls", "sig"],
+                names=["row_id", "mark", "n_shingles", "cls", "path", "sig"],
             )
             out += len(n)
 
@@ -113,12 +122,15 @@ def _likeness(sig: np.ndarray, size: np.ndarray, i: int) -> np.ndarray:
     return s
 
 
+def _bytes(col: pa.ChunkedArray, n: int) -> np.ndarray:
+    return np.frombuffer(b"".join(col.to_pylist()), np.uint8).reshape(n, SIZE)
+
+
 def _compare(batches):
     """A maximum spanning forest of the likely pairs of each node, by Prim's algorithm, a row of agreements at a time."""
     for t in _groups(batches):
         n = t.num_rows
-        sig = np.ascontiguousarray(t.column("sig").combine_chunks().values.to_numpy().reshape(n, SIZE).astype(np.uint16))
-        size = t.column("n_shingles").to_numpy().astype(float)
+        sig, size = _bytes(t.column("sig"), n), t.column("n_shingles").to_numpy().astype(float)
         best, link, free = np.full(n, -1.0), np.full(n, -1), np.ones(n, bool)
         forest, at = [], 0
         while True:
@@ -132,6 +144,8 @@ def _compare(batches):
             better = s > best
             best[better], link[better] = s[better], at
             at = int(left[np.argmax(best[left])])
+        kin = t.column("family").to_pylist()
+        forest = [p for p in forest if kin[p[0]] != kin[p[1]]]
         if forest:
             cls = t.column("cls")
             a, b = (cls.take(pa.array([p[k] for p in forest])).combine_chunks() for k in (0, 1))
@@ -142,8 +156,7 @@ def _across(batches):
     """Of each block of a family: pairs of different components that are confirmed on full sets, as few as join them."""
     for t in _groups(batches):
         n = t.num_rows
-        sig = np.ascontiguousarray(t.column("sig").combine_chunks().values.to_numpy().reshape(n, SIZE).astype(np.uint16))
-        size = t.column("n_shingles").to_numpy().astype(float)
+        sig, size = _bytes(t.column("sig"), n), t.column("n_shingles").to_numpy().astype(float)
         root = np.unique(np.array(t.column("comp").to_pylist(), object), return_inverse=True)[1]
         sets = [flat[at[i] : at[i + 1]] for flat, at in shingle_sets(t.column("body").combine_chunks()) for i in range(len(at) - 1)]
         links = []
@@ -199,7 +212,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     rows = docs.select(F.col(id_col).cast("long").alias("row_id"), F.xxhash64(text_col).alias("mark"), F.col(text_col).alias("body"))
     sketch = tables.save(rows.mapInArrow(_sketch, SKETCH))
     classes = tables.save(
-        sketch.filter("n_shingles > 0").select("cls", "n_shingles", "sig", "row_id").groupBy("cls").agg(F.first("n_shingles").alias("n_shingles"), F.first("sig").alias("sig"), F.min("row_id").alias("first_id"))
+        sketch.filter("n_shingles > 0").groupBy("cls").agg(F.first("n_shingles").alias("n_shingles"), F.first("path").alias("path"), F.first("sig").alias("sig"), F.min("row_id").alias("first_id"))
     )
     links = _links(tables, rows, sketch, classes, trees)
     roots = connected(tables, links)
@@ -212,52 +225,76 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def _links(tables: Tables, rows: DataFrame, sketch: DataFrame, classes: DataFrame, trees: int) -> DataFrame:
-    def populated(paths: DataFrame) -> DataFrame:
-        """Nodes of two classes or more, with their sizes."""
-        return paths.join(paths.groupBy("node").agg(F.count("*").alias("members")).filter("members > 1"), "node")
+    """Confirmed pairs, enough to connect whatever is similar."""
+    light = classes.select("cls", "n_shingles", "sig")
+    family: DataFrame | None = None
+    offered: list[DataFrame] = []
+    for some in (range(1, min(FIRST_TREES, trees) + 1), range(FIRST_TREES + 1, trees + 1)):
+        if len(some):
+            offered += _offers(tables, classes, light, some, family)
+            family = tables.save(connected(tables, _all(offered)).select(F.col("node").alias("cls"), F.col("root").alias("family")))
+    sizes = family.groupBy("family").agg(F.count("*").alias("members"))
+    sized = family.join(sizes, "family")
+    big = tables.save(sized.filter(F.col("members") > BLOCK))
+    blocks = sized.filter(F.col("members") <= BLOCK).select(F.xxhash64("family").alias("node"), "cls", F.col("cls").alias("comp"))
+    confirmed: list[DataFrame] = []
+    if not big.isEmpty():
+        mine = _all(offered).join(big.select(F.col("cls").alias("a")), "a", "left_semi").select("a", "b").distinct()
+        confirmed.append(tables.save(_confirmed(mine, _bodies(tables, rows, sketch, mine))))
+        blocks = blocks.union(_blocks(_labelled(big, connected(tables, confirmed[0]), "comp")))
+    blocks = tables.save(blocks)
+    body = _bodies(tables, rows, sketch, blocks.select(F.col("cls").alias("a"), F.col("cls").alias("b")))
+    confirmed.append(tables.save(_dealt(blocks.join(light, "cls").join(body, "cls")).mapInArrow(_across, "a binary, b binary")))
+    return _all(confirmed)
+
+
+def _offers(tables: Tables, classes: DataFrame, light: DataFrame, trees: range, family: DataFrame | None) -> list[DataFrame]:
+    """Likely pairs that connect what meets in the nodes of some trees and is not of one family yet."""
 
-    first = F.explode(F.transform(F.sequence(F.lit(1), F.lit(trees)), lambda t: F.xxhash64(t, F.element_at("sig", t))))
+    def populated(paths: DataFrame) -> DataFrame:
+        """Nodes that are worth comparing, with their sizes."""
+        if family is not None:
+            paths = paths.join(family, "cls", "left").select("node", "cls", F.coalesce("family", "cls").alias("family"))
+        else:
+            paths = paths.withColumn("family", F.col("cls"))
+        met = paths.groupBy("node").agg(F.count("*").alias("members"), F.min("family").alias("lo"), F.max("family").alias("hi"))
+        return paths.join(met.filter("lo <> hi").select("node", "members"), "node")
+
+    first = F.explode(F.array(*(F.xxhash64(F.lit(t), F.element_at("path", F.lit(t))) for t in trees)))
     level = tables.save(populated(classes.select(first.alias("node"), "cls").distinct()))
-    small = [level.filter(F.col("members") <= LIMIT)]
+    small, out = [level.filter(F.col("members") <= LIMIT)], []
     large = level.filter(F.col("members") > LIMIT)
-    light = classes.select("cls", "n_shingles", "sig")
-    confirmed: list[DataFrame] = []
-    offered: list[DataFrame] = []
     for depth in range(MAX_DEPTH):
         if large.isEmpty():
             break
-        if depth >= 3:
-            # What branching has not split so far is likely one group of copies: compare all with a pivot.
+        if depth >= 1:
+            # What branching has not split may hold a group of copies: all are compared with a pivot, and families grow.
             pivots = large.groupBy("node").agg(F.min_by("cls", F.xxhash64("cls", "node")).alias("pivot"))
-            near = large.join(pivots, "node").select(F.least("cls", "pivot").alias("a"), F.greatest("cls", "pivot").alias("b")).filter("a <> b").distinct()
-            offered.append(tables.save(_likely(near, light)))
-            confirmed.append(tables.save(_confirmed(offered[-1], _bodies(tables, rows, sketch, offered[-1]))))
-            marked = _labelled(large, connected(tables, _all(confirmed)), "comp")
-            sizes = marked.groupBy("node", "comp").agg(F.count("*").alias("n")).groupBy("node").agg(F.count("*").alias("comps"), F.sum(F.col("n") * F.col("n")).alias("inside"))
-            judged = large.join(sizes, "node").filter("comps > 1").withColumn("open", (F.col("members") * F.col("members") - F.col("inside")) / 2)
-            few = (F.col("members") <= WIDE) & (F.col("open") <= 64 * F.col("members"))
-            judged = tables.save(judged)
-            small.append(judged.filter(few).select("node", "cls", "members"))
-            large = judged.filter(~few).select("node", "cls", "members")
-        chosen = F.array(*(F.pmod(F.xxhash64("node", F.lit(k)), F.lit(SIZE)).cast("int") + 1 for k in range(2)))
-        branched = large.join(light, "cls").select("node", "cls", F.explode(F.array_distinct(chosen)).alias("place"), "sig").select(F.xxhash64("node", "place", F.element_at("sig", F.col("place"))).alias("node"), "cls").distinct()
+            near = large.join(pivots, "node").select("node", F.col("pivot").alias("a"), F.col("cls").alias("b")).filter("a <> b")
+            likely = _likely(near, light).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+            out.append(tables.save(likely))
+            roots = connected(tables, _all(out if family is None else [*out, family.select(F.col("cls").alias("a"), F.col("family").alias("b"))]))
+            large = tables.save(_labelled(large.drop("family"), roots, "family"))
+            parts = large.groupBy("node", "family").agg(F.count("*").alias("n")).groupBy("node").agg(F.count("*").alias("families"), F.sum(F.col("n") * F.col("n")).alias("inside"))
+            # Nodes of one family are finished; where few pairs are of different families, all of them are compared.
+            few = (F.col("members") <= WIDE) & (F.col("members") * F.col("members") - F.col("inside") <= 128 * F.col("members"))
+            large = large.join(parts, "node").filter("families > 1").withColumn("few", few)
+            small.append(large.filter("few").select("node", "cls", "family", "members"))
+            large = large.filter("not few").select("node", "cls", "family", "members")
+        # Four thirds of a position on average: pairs below 0.75 die out, others live on in some tree.
+        one, other = (F.pmod(F.xxhash64("node", F.lit(k)), F.lit(PATH)).cast("int") + 1 for k in range(2))
+        chosen = F.array_distinct(F.when(F.pmod(F.xxhash64("node", F.lit(2)), F.lit(3)) == 0, F.array(one, other)).otherwise(F.array(one)))
+        branched = large.join(classes.select("cls", "path"), "cls").select("node", "cls", F.explode(chosen).alias("place"), "path").select(F.xxhash64("node", "place", F.element_at("path", F.col("place"))).alias("node"), "cls").distinct()
         level = tables.save(populated(branched))
         small.append(level.filter(F.col("members") <= LIMIT))
         large = level.filter(F.col("members") > LIMIT)
     else:
         # What MAX_DEPTH levels have not split is compared in blocks.
-        rest = _labelled(large.withColumnRenamed("node", "family"), connected(tables, _all(confirmed)), "comp")
-        small.append(_blocks(rest).select("node", "cls", F.lit(0).alias("members")))
-    nodes = _all(small).select("node", "cls")
-    offered.append(tables.save(_dealt(nodes.join(light, "cls")).mapInArrow(_compare, "a binary, b binary").distinct()))
-    confirmed.append(tables.save(_confirmed(offered[-1], _bodies(tables, rows, sketch, offered[-1]))))
-    family = connected(tables, _all(offered)).select(F.col("node").alias("cls"), F.col("root").alias("family"))
-    members = _labelled(family, connected(tables, _all(confirmed)), "comp")
-    several = members.groupBy("family").agg(F.count("*").alias("members"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("family", "members")
-    blocks = tables.save(_blocks(members.join(several, "family")))
-    body = _bodies(tables, rows, sketch, blocks.select(F.col("cls").alias("a"), F.col("cls").alias("b")))
-    confirmed.append(tables.save(_dealt(blocks.join(light, "cls").join(body, "cls")).mapInArrow(_across, "a binary, b binary")))
-    return _all(confirmed)
+        rest = large.select(F.col("node").alias("family"), "cls", "members", F.col("cls").alias("comp"))
+        small.append(_blocks(rest).select("node", "cls", F.col("comp").alias("family"), F.lit(0).cast("long").alias("members")))
+    nodes = _all([x.select("node", "cls", "family") for x in small])
+    out.append(tables.save(_dealt(nodes.join(light, "cls")).mapInArrow(_compare, "a binary, b binary").distinct()))
+    return out
 
 
 def _labelled(rows: DataFrame, roots: DataFrame, name: str) -> DataFrame:
@@ -277,15 +314,22 @@ def _dealt(nodes: DataFrame) -> DataFrame:
     return nodes.repartition(F.col("node")).sortWithinPartitions("node", "cls")
 
 
+def _agreeing(batches):
+    for b in batches:
+        n = b.num_rows
+        x, y = (_bytes(b.column(k), n) for k in ("sig_a", "sig_b"))
+        ok = pa.array((x == y).mean(axis=1) >= SCREEN)
+        yield pa.RecordBatch.from_arrays([b.column(k).filter(ok) for k in ("node", "a", "b")], names=["node", "a", "b"])
+
+
 def _likely(pairs: DataFrame, light: DataFrame) -> DataFrame:
-    """Pairs whose signatures agree on enough positions; in the JVM."""
+    """Pairs ``(node, a, b)`` whose signatures agree on enough positions."""
     a = light.select(F.col("cls").alias("a"), F.col("sig").alias("sig_a"))
     b = light.select(F.col("cls").alias("b"), F.col("sig").alias("sig_b"))
-    same = F.aggregate(F.zip_with("sig_a", "sig_b", lambda x, y: (x == y).cast("int")), F.lit(0), lambda s, x: s + x)
-    return pairs.join(a, "a").join(b, "b").filter(same >= int(SCREEN * SIZE)).select("a", "b")
+    return pairs.join(a, "a").join(b, "b").select("node", "a", "b", "sig_a", "sig_b").mapInArrow(_agreeing, "node long, a binary, b binary")
 
 
-def _blocks(members: DataFrame, width: int = WIDE // 2) -> DataFrame:
+def _blocks(members: DataFrame, width: int = BLOCK) -> DataFrame:
     """All pairs of a family's members, as nodes ``(node, cls, comp)`` of one or two blocks each.
 
     A component is kept together as far as a block holds it, and two blocks of one component are not paired.

@@ -79,7 +79,7 @@ def components(data):
 
 
 def test_near_duplicates(docs, empty, small):
-    for df in (docs, small.limit(120)):
+    for df in (docs, small):
         data = [(r.doc_id, r.text) for r in df.collect()]
         got = Counter((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in near_dup.near_duplicates(df).collect())
         assert got == components(data)
@@ -90,16 +90,17 @@ def test_near_duplicates_of_a_large_group(spark, monkeypatch):
     """Nodes above the limit, pivots, and families of several blocks."""
     monkeypatch.setattr(near_dup, "LIMIT", 8)
     monkeypatch.setattr(near_dup, "WIDE", 4)
-    monkeypatch.setattr(near_dup, "BLOCK", 16)
+    monkeypatch.setattr(near_dup, "BLOCK", 10)
+    monkeypatch.setattr(near_dup, "MAX_DEPTH", 2)
     base = [f"t{i}" for i in range(80)]
     data = []
-    for k in range(60):
+    for k in range(30):
         w = list(base)
         for j in range(k % 5):
             w[(7 * k + 13 * j) % 80] = f"e{k}_{j}"
         data.append((k, " ".join(w)))
     df = spark.createDataFrame(data, "doc_id long, text string")
-    got = Counter((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in near_dup.near_duplicates(df).collect())
+    got = Counter((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in near_dup.near_duplicates(df, trees=6).collect())
     assert got == components(data)
 
 
