@@ -1,18 +1,21 @@
 """Language-model scores by a weighted backoff automaton.
 
-Word counts cover all training documents and are kept whole.  The automaton is
-a pruned trigram model: a longer n-gram is a state or an arc only if it makes up
-at least the share ``GRAM_SHARE`` of the training tokens, a word has a number in
-it only from ``WORD_SHARE``.  So it has at most ``1 / share`` entries of each
-order, whatever the corpus, and is broadcast.  n-grams are counted level by
-level: one of order n can only be that frequent if both of its parts are.
+Word counts cover all training documents.  Of pairs and triples every one that
+occurs ``LEAST_COUNT`` times is kept, whatever the size of the corpus.
 
 Probabilities: a word's is (c + 0.1) / (N + 0.1 (V + 1)); a longer n-gram's is
 (c - D) / c(history), and the rest of the history's mass goes to the shorter
-history by its backoff weight, the weight of its failure arc.  A text is
-traversed once from left to right; the state and the sum are carried along.
-Words without a number fail to the empty history; their own counts are joined
-in afterwards, by hash, which has no hot keys as such words are rare.
+history by its backoff weight, the weight of its failure arc.
+
+``Automaton`` walks the states one by one and holds the whole model in memory;
+it serves small corpora.  ``score_documents`` has the arcs in tables: an arc
+that is taken replaces the failure arc and the shorter arc, so each n-gram has
+one value, what its arc adds less what it replaces, plus the failure weight of
+the state it leads to.  A text's score is the sum of the values of its words,
+pairs and triples.  Values of n-grams that make up ``HOT_SHARE`` of the tokens
+are broadcast; all others are joined by hash, which has no hot keys as they are
+rarer.  Bit tables of a fixed size keep n-grams that are surely not kept out of
+the exchanges; they never change a result.
 """
 
 from __future__ import annotations
@@ -27,10 +30,12 @@ from pyspark.sql import functions as F
 from . import text as tx
 from .store import Tables
 
-WORD_SHARE, GRAM_SHARE, LEAST_COUNT = 3e-7, 1e-5, 2
+LEAST_COUNT, HOT_SHARE = 2, 3e-7
+#: Bits of a code that choose its place in a bit table.
+BITS = 27
 ADD, DISCOUNT = 0.1, 0.5
 U = np.uint64
-END = int(tx.mix(np.array([0xE0D], U)).view(np.int64)[0])
+START, END = (int(tx.mix(np.array([x], U)).view(np.int64)[0]) for x in (0x57A7, 0xE0D))
 
 
 def remainder(id_col: str, parts: int) -> Column:
@@ -134,12 +139,11 @@ def _histories(m: Model, w: tx.Words) -> tuple[np.ndarray, np.ndarray]:
 def _count_grams(shared, order: int):
     def run(batches):
         m = shared.value
-        often = np.append(m.counts >= _least(m.total, GRAM_SHARE), True)
         held = _Counter("code")
         for b in batches:
             for w in tx.each_chunk(b.column(0), tx.LOWER):
                 n, before = _histories(m, w)
-                ok = (n >= 0) & (before >= 0) & often[n] & often[before]
+                ok = (n >= 0) & (before >= 0)
                 code = before * m.width + n
                 if order == 3:
                     pair = _place(m.pairs, code)
@@ -152,12 +156,8 @@ def _count_grams(shared, order: int):
     return run
 
 
-def _least(total: int, share: float) -> float:
-    return max(LEAST_COUNT, share * total)
-
-
 def train(texts: DataFrame) -> tuple[Model, DataFrame, Tables]:
-    """The automaton's model of ``texts(body)`` and the counts ``(code, c)`` of all its tokens."""
+    """The model of ``texts(body)`` in memory, for ``Automaton``, and the counts ``(code, c)`` of all its tokens."""
     tables = Tables(texts.sparkSession)
     sc = texts.sparkSession.sparkContext
 
@@ -166,17 +166,17 @@ def train(texts: DataFrame) -> tuple[Model, DataFrame, Tables]:
 
     counts = tables.save(counted(_count_words))
     total, vocabulary = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    model = Model(total, vocabulary, *_pulled(counts.filter(F.col("c") >= _least(total, WORD_SHARE))))
+    model = Model(total, vocabulary, *_pulled(counts.filter(F.col("c") >= LEAST_COUNT)))
     model.documents = next((r.c for r in counts.filter(F.col("code") == END).collect()), 0)
     for order, names in ((2, ("pairs", "pair_counts")), (3, ("triples", "triple_counts"))):
-        found = counted(_count_grams(sc.broadcast(model), order)).filter(F.col("c") >= _least(total, GRAM_SHARE))
+        found = counted(_count_grams(sc.broadcast(model), order)).filter(F.col("c") >= LEAST_COUNT)
         for name, x in zip(names, _pulled(found)):
             setattr(model, name, x)
     return model, counts, tables
 
 
 def _pulled(df: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """Codes and counts in order of code; at most one over the share they are filtered by."""
+    """Codes and counts in order of code."""
     t = df.select("code", "c").toArrow()
     code, c = (t.column(k).to_numpy() for k in (0, 1))
     order = np.argsort(code)
@@ -263,48 +263,186 @@ class Automaton:
         return self._after_list
 
 
-SCORED = "row long, doc_id long, held_out boolean, n_tokens long, numbered long, base double, score double, rare array<long>, times array<int>"
+def _bit_table(kept: DataFrame) -> np.ndarray:
+    """A bit for the first ``BITS`` bits of each ``code`` in ``kept``."""
+    # Spark counts the bits of a bitmap from 1.
+    place = F.shiftrightunsigned("code", 64 - BITS) + 1
+    rows = kept.select(F.bitmap_bucket_number(place).alias("bucket"), F.bitmap_bit_position(place).alias("bit")).repartition("bucket").groupBy("bucket").agg(F.bitmap_construct_agg("bit").alias("bits")).toArrow()
+    out = np.zeros((1 << BITS) // 8, np.uint8)
+    size = 4096
+    for bucket, bits in zip(rows.column("bucket").to_pylist(), rows.column("bits").to_pylist()):
+        out[(bucket - 1) * size : bucket * size] = np.frombuffer(bits, np.uint8)
+    return out
+
+
+def _maybe(table: np.ndarray, codes: np.ndarray) -> np.ndarray:
+    """False where a code is surely not in the table."""
+    place = codes.view(U) >> U(64 - BITS)
+    return (table[place >> U(3)] >> (place & U(7)).astype(np.uint8)) & 1 > 0
+
+
+def _pairs(h: np.ndarray, of: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The token before each one, and the code of both."""
+    before = np.empty_like(h)
+    before[1:] = h[:-1]
+    before[of[:-1]] = START
+    return before, tx.mix(before.view(U) * tx.ODD[40] + h.view(U) * tx.ODD[41] + U(2)).view(np.int64)
+
+
+def _triples(pair: np.ndarray, of: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where triples end, and the code of each: of its first and its last pair."""
+    inner = np.ones(len(pair), bool)
+    inner[of[:-1]] = False
+    at = np.flatnonzero(inner)
+    return at, tx.mix(pair[at - 1].view(U) * tx.ODD[42] + pair[at].view(U) * tx.ODD[43] + U(3)).view(np.int64)
+
+
+def _grams_of(shared, order: int):
+    """Counts of the pairs or triples whose parts may be frequent enough, with both parts."""
+
+    def run(batches):
+        table = shared.value
+        names = ["code", "a", "b", "c"]
+        held, size = [], 0
+
+        def flush():
+            code, a, b, c = (np.concatenate(x) for x in zip(*held))
+            codes, first, place = np.unique(code, return_index=True, return_inverse=True)
+            c = np.bincount(place, c, len(codes)).astype(np.int64)
+            for i in range(0, len(codes), 100_000):
+                j = slice(i, i + 100_000)
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (codes[j], a[first[j]], b[first[j]], c[j])], names=names)
+
+        for batch in batches:
+            for w in tx.each_chunk(batch.column(0), tx.LOWER):
+                h, of = _tokens(w)
+                before, code = _pairs(h, of)
+                if order == 2:
+                    a, b = before, h
+                    ok = _maybe(table, h)
+                    ok &= (before == START) | _maybe(table, before)
+                else:
+                    at, triple = _triples(code, of)
+                    a, b = code[at - 1], code[at]
+                    ok = _maybe(table, code)
+                    ok, code = ok[at - 1] & ok[at], triple
+                codes, first, c = np.unique(code[ok], return_index=True, return_counts=True)
+                held.append((codes, a[ok][first], b[ok][first], c))
+                size += len(codes)
+                if size > 1 << 21:
+                    yield from flush()
+                    held, size = [], 0
+        if held:
+            yield from flush()
+
+    return run
+
+
+@dataclass
+class Arcs:
+    """``values(code, c, value, base, known)`` of all n-grams; ``value`` and ``base`` of a word are less those of an unseen one, ``unseen``."""
+
+    values: DataFrame
+    total: int
+    unseen: float
+    pair_bits: np.ndarray
+    triple_bits: np.ndarray
+
+
+def arcs(texts: DataFrame) -> Arcs:
+    """The model of ``texts(body)`` as a table."""
+    tables, sc = Tables(texts.sparkSession), texts.sparkSession.sparkContext
+    counts = tables.save(texts.mapInArrow(_count_words, "code long, c long").groupBy("code").agg(F.sum("c").alias("c")))
+    total, vocabulary, documents = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*"), F.coalesce(F.sum(F.when(F.col("code") == END, F.col("c"))), F.lit(0))).first()
+    often = F.col("c") >= LEAST_COUNT
+
+    def grams(bits: np.ndarray, order: int) -> DataFrame:
+        found = texts.mapInArrow(_grams_of(sc.broadcast(bits), order), "code long, a long, b long, c long")
+        return tables.save(found.groupBy("code", "a", "b").agg(F.sum("c").alias("c")).filter(often))
+
+    pairs = grams(_bit_table(counts.filter(often)), 2)
+    pair_bits = _bit_table(pairs)
+    triples = grams(pair_bits, 3)
+    triple_bits = _bit_table(triples)
+    room = total + ADD * (vocabulary + 1)
+
+    def rest(df: DataFrame, key: str) -> DataFrame:
+        left = lambda x: F.greatest(1 - F.sum(x), F.lit(1e-12))
+        return df.groupBy(F.col(key).alias("of")).agg(F.log10(left("p") / left("shorter")).alias("rest"))
+
+    word = counts.select(F.col("code").alias("b"), ((F.col("c") + ADD) / room).alias("shorter"))
+    history = counts.select(F.col("code").alias("a"), F.col("c").alias("before"))
+    p = (F.col("c") - DISCOUNT) / F.when(F.col("a") == START, documents).otherwise(F.col("before"))
+    pairs = tables.save(pairs.join(word, "b").join(history, "a", "left").select("code", "a", "c", p.alias("p"), "shorter"))
+    words_rest = tables.save(rest(pairs, "a"))
+    first, last = pairs.select(F.col("code").alias("a"), F.col("c").alias("before")), pairs.select(F.col("code").alias("b"), F.col("p").alias("shorter"))
+    triples = tables.save(triples.join(first, "a").join(last, "b").select("code", "a", "c", ((F.col("c") - DISCOUNT) / F.col("before")).alias("p"), "shorter"))
+    pairs_rest = tables.save(rest(triples, "a"))
+    unseen = float(np.log10(ADD / room))
+
+    def arc(df: DataFrame, weights: DataFrame) -> DataFrame:
+        """What each n-gram's arc adds less its history's failure arc and the shorter arc."""
+        return df.join(weights.withColumnRenamed("of", "a"), "a").select("code", "c", (F.log10("p") - F.col("rest") - F.log10("shorter")).alias("value"))
+
+    def leading(df: DataFrame, weights: DataFrame, *more: str) -> DataFrame:
+        """With the failure weight of the state that the n-gram leads to."""
+        out = df.join(weights.withColumnRenamed("of", "code"), "code", "left")
+        return out.select("code", "c", (F.col("value") + F.coalesce("rest", F.lit(0.0))).alias("value"), *more)
+
+    none = (F.lit(0.0).alias("base"), F.lit(0).cast("long").alias("known"))
+    base = F.log10((F.col("c") + ADD) / room) - unseen
+    seen = leading(counts.select("code", "c", base.alias("value"), base.alias("base"), F.lit(1).cast("long").alias("known")), words_rest, "base", "known")
+    start = words_rest.filter(F.col("of") == START).select(F.col("of").alias("code"), F.lit(documents).cast("long").alias("c"), F.col("rest").alias("value"), *none)
+    two = leading(arc(pairs, words_rest), pairs_rest).select("*", *none)
+    three = arc(triples, pairs_rest).select("*", *none)
+    return Arcs(tables.save(seen.unionByName(start).unionByName(two).unionByName(three)), total, unseen, pair_bits, triple_bits)
+
+
+SCORED = "row long, doc_id long, held_out boolean, n_tokens long, known long, base double, score double, code long, times int"
 
 
 def _score(shared):
+    """A row for each text, with what the broadcast values say, and a row for each other n-gram of it."""
+
     def run(batches):
         from pyspark import TaskContext
 
-        a = Automaton(shared.value)
-        m, row = a.model, TaskContext.get().partitionId() << 36
+        hot, value, base, known, unseen, pair_bits, triple_bits = shared.value
+        row = TaskContext.get().partitionId() << 36
         for b in batches:
-            for w in tx.each_chunk(b.column(1), tx.LOWER):
+            for w in tx.each_chunk(b.column(1), tx.LOWER, tx.CHUNK // 2):
                 h, of = _tokens(w)
-                n = m.numbers(h)
-                one = np.where(n >= 0, a.unigrams[n] if len(a.unigrams) else 0.0, 0.0)
                 size = len(of) - 1
-                base = np.add.reduceat(one, of[:-1])
-                numbered = np.add.reduceat((n >= 0).astype(np.int64), of[:-1])
-                numbers, ones = n.tolist(), one.tolist()
-                score = [a.score(numbers[i:j], ones[i:j]) for i, j in zip(of[:-1].tolist(), of[1:].tolist())]
-                text = np.repeat(np.arange(size), np.diff(of))[n < 0]
-                rare = h[n < 0]
+                text = np.repeat(np.arange(size), np.diff(of))
+                pair = _pairs(h, of)[1]
+                at, triple = _triples(pair, of)
+                two, three = _maybe(pair_bits, pair), _maybe(triple_bits, triple)
+                code = np.concatenate([h, np.full(size, START), pair[two], triple[three]])
+                text = np.concatenate([text, np.arange(size), text[two], text[at][three]])
+                place = _place(hot, code)
+                is_hot = place >= 0
+                here, place = text[is_hot], place[is_hot]
+                n = np.diff(of)
+                sums = [np.bincount(here, x[place], size) if len(hot) else np.zeros(size) for x in (known, base, value)]
+                rare, text = code[~is_hot], text[~is_hot]
                 order = np.lexsort((rare, text))
                 rare, text = rare[order], text[order]
                 new = np.ones(len(rare), bool)
                 new[1:] = (rare[1:] != rare[:-1]) | (text[1:] != text[:-1])
                 at = np.flatnonzero(new)
                 times = np.diff(np.append(at, len(rare))).astype(np.int32)
-                lists = pa.array(np.searchsorted(text[at], np.arange(size + 1)).astype(np.int32))
+                rows = np.arange(row, row + size)
+                own = tx.mix(rows.astype(U)).view(np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array(np.arange(row, row + size)),
-                        b.column(0).slice(w.first, size),
-                        b.column(2).slice(w.first, size),
-                        pa.array(np.diff(of)),
-                        pa.array(numbered),
-                        pa.array(base),
-                        pa.array(score),
-                        pa.ListArray.from_arrays(lists, pa.array(rare[at])),
-                        pa.ListArray.from_arrays(lists, pa.array(times)),
-                    ],
+                    [pa.array(rows), b.column(0).slice(w.first, size), b.column(2).slice(w.first, size), pa.array(n), pa.array(sums[0].astype(np.int64)), pa.array(sums[1] + n * unseen), pa.array(sums[2] + n * unseen), pa.array(own), pa.nulls(size, pa.int32())],
                     names=[x.split()[0] for x in SCORED.split(", ")],
                 )
+                for i in range(0, len(at), 100_000):
+                    k = at[i : i + 100_000]
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array(rows[text[k]]), *(pa.nulls(len(k), t) for t in (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())), pa.array(rare[k]), pa.array(times[i : i + 100_000])],
+                        names=[x.split()[0] for x in SCORED.split(", ")],
+                    )
                 row += size
 
     return run
@@ -316,24 +454,30 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     Learns from rows whose crc32(id) modulo ``folds`` is not 0.  A null text
     counts as empty: one token, its end.  A null id is held out.  Repeated rows
     count, and are scored, each for itself.  Other columns are not read; an
-    empty table gives an empty result.  Words are told apart by 64-bit hashes.
+    empty table gives an empty result.  Words, pairs and triples are told apart
+    by 64-bit hashes.
     """
     held = F.coalesce(remainder(id_col, folds) == 0, F.lit(True))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("body"), held.alias("held_out"))
-    model, counts, tables = train(rows.filter("not held_out").select("body"))
-    scored = tables.save(rows.select("doc_id", "body", "held_out").mapInArrow(_score(docs.sparkSession.sparkContext.broadcast(model)), SCORED))
-    rare = scored.select("row", F.explode(F.arrays_zip("rare", "times")).alias("x")).select("row", F.col("x.rare").alias("code"), F.col("x.times").alias("times"))
-    c = F.coalesce("c", F.lit(0))
-    one = F.log10((c + ADD) / F.lit(model.total + ADD * (model.vocabulary + 1)))
-    found = rare.join(counts, "code", "left").groupBy("row").agg(F.sum(F.col("times") * one).alias("more"), F.sum(F.when(c > 0, F.col("times")).otherwise(0)).alias("known"))
-    out = scored.select("row", "doc_id", "held_out", "n_tokens", "numbered", "base", "score").join(found, "row", "left")
-    more = F.coalesce("more", F.lit(0.0))
+    model = arcs(rows.filter("not held_out").select("body"))
+    is_hot = F.col("c") >= max(LEAST_COUNT, HOT_SHARE * model.total)
+    t = model.values.filter(is_hot).select("code", "value", "base", "known").toArrow()
+    hot, value, base, known = (t.column(k).to_numpy() for k in range(4))
+    order = np.argsort(hot)
+    shared = docs.sparkSession.sparkContext.broadcast((*(x[order] for x in (hot, value, base, known)), model.unseen, model.pair_bits, model.triple_bits))
+    scored = rows.select("doc_id", "body", "held_out").mapInArrow(_score(shared), SCORED)
+    rare = model.values.filter(~is_hot).select("code", F.col("value").alias("v"), F.col("base").alias("u"), F.col("known").alias("k"))
+
+    def whole(own: str, each: str) -> Column:
+        return F.sum(F.coalesce(F.col(own), F.col("times") * F.col(each), F.lit(0))).alias(own)
+
+    out = scored.join(rare, "code", "left").groupBy("row").agg(F.max("doc_id").alias("doc_id"), F.max("held_out").alias("held_out"), F.max("n_tokens").alias("n_tokens"), whole("known", "k"), whole("base", "u"), whole("score", "v"))
     return out.select(
         F.col("doc_id").alias(id_col),
         "held_out",
         "n_tokens",
-        (F.col("numbered") + F.coalesce("known", F.lit(0))).cast("long").alias("n_known"),
+        F.col("known").cast("long").alias("n_known"),
         F.lit(model.total).cast("long").alias("train_tokens"),
-        (F.col("base") + more).alias("base_score"),
-        (F.col("score") + more).alias("score"),
+        F.col("base").alias("base_score"),
+        F.col("score"),
     )

@@ -243,6 +243,46 @@ def test_automaton_is_normalised(small):
         assert mass + rest * 10.0**lp == pytest.approx(1, abs=1e-6)
 
 
+@pytest.mark.parametrize("share", [0.0, 3e-7, 1.0])
+def test_language_model_keeps_rare_grams(spark, small, monkeypatch, share):
+    """A phrase that occurs twice is scored by its triples however many other tokens there are; broadcast and joined arcs agree."""
+    monkeypatch.setattr(lm, "HOT_SHARE", share)
+    ids = [i for i in range(1, 4000) if zlib.crc32(str(i).encode()) % 10]
+    texts = ["rare phrase of five words", "rare phrase of five words"] + [" ".join(f"x{(k * 7 + j * j) % 997}" for j in range(400)) for k in range(1000)]
+    df = spark.createDataFrame(list(zip(ids, texts)), "doc_id long, text string")
+    for d in (df, small):
+        got = {r.doc_id: r for r in lm.score_documents(d).collect()}
+        data = {r.doc_id: words(r.text, True) for r in d.collect()}
+        learn = [["<s>", *t, None] for i, t in data.items() if zlib.crc32(str(i).encode()) % 10]
+        one, two, three = Counter(), Counter(), Counter()
+        for t in learn:
+            one.update(t)
+            two.update(zip(t, t[1:]))
+            three.update(zip(t, t[1:], t[2:]))
+        n, v = sum(one.values()) - one["<s>"], len(one) - 1
+        two, three = ({g: c for g, c in x.items() if c >= 2} for x in (two, three))
+        p1 = lambda w: (one[w] * (w != "<s>") + 0.1) / (n + 0.1 * (v + 1))
+        p2 = {g: (c - 0.5) / one[g[0]] for g, c in two.items()}
+        p3 = {g: (c - 0.5) / two[g[:2]] for g, c in three.items()}
+        rest = {}
+        for p, shorter in ((p2, lambda g: p1(g[-1])), (p3, lambda g: p2[g[1:]])):
+            for g, x in p.items():
+                mass = rest.setdefault(g[:-1], [1, 1])
+                mass[0] -= x
+                mass[1] -= shorter(g)
+        weight = {h: max(a, 1e-12) / max(b, 1e-12) for h, (a, b) in rest.items()}
+
+        def logp(u, h, w):
+            if (u, h, w) in p3:
+                return math.log10(p3[u, h, w])
+            back = weight.get((u, h), 1.0)
+            return math.log10(back * (p2[h, w] if (h, w) in p2 else weight.get((h,), 1.0) * p1(w)))
+
+        for i in [*data][:60]:
+            t = ["<s>", *data[i], None]
+            assert got[i].score == pytest.approx(sum(logp(t[k - 2] if k > 1 else "", t[k - 1], t[k]) for k in range(1, len(t))), rel=1e-6, abs=1e-6)
+
+
 def test_decontamination(spark, docs, empty):
     item = "Alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi rho sigma tau upsilon"
     near = item.replace("epsilon", "EPS").replace("nu", "other")
