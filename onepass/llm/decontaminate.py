@@ -75,24 +75,32 @@ class Benchmark:
         self.table[self.code >> U(64 - self.bits)] = True
         self.short_codes = {n: {int(tx.mix(np.array([(self.words[k] * tx.ODD[20 : 20 + n]).sum() + U(n)], U))[0]): k for k in ks} for n, ks in self.short.items()}
 
-    def hits(self, h: np.ndarray, of: np.ndarray) -> set[tuple[int, int]]:
-        """``(item, document place minus item place)`` of all hits."""
-        out: set[tuple[int, int]] = set()
+    def hits(self, h: np.ndarray, of: np.ndarray) -> list[tuple[int, int, int]]:
+        """``(document, item, document place minus item place)`` of all hits, once each; the document is the one that holds the seed."""
+        at, item, shift = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
         for m in range(len(MASKS)):
             s, ok = seeds(h, of, m)
             maybe = np.flatnonzero(ok & self.table[s >> U(64 - self.bits)]) if len(s) else ()
             if len(maybe):
                 lo, hi = np.searchsorted(self.code, s[maybe], "left"), np.searchsorted(self.code, s[maybe], "right")
-                for p, a, b in zip(maybe[hi > lo].tolist(), lo[hi > lo].tolist(), hi[hi > lo].tolist()):
-                    out.update(zip(self.item[a:b].tolist(), (p - self.place[a:b]).tolist()))
+                n = hi - lo
+                k = np.repeat(lo - np.append(0, np.cumsum(n)[:-1]), n) + np.arange(n.sum())
+                at.append(np.repeat(maybe, n))
+                item.append(self.item[k])
+                shift.append(at[-1] - self.place[k])
         for n, codes in self.short_codes.items():
             if len(h) >= n:
                 total = np.full(len(h) - n + 1, U(n))
                 for j in range(n):
                     total += h[j : len(h) - n + 1 + j] * tx.ODD[20 + j]
-                found = np.isin(tx.mix(total), np.array(list(codes), U)) & tx.whole(of, len(total), n)
-                out.update((codes[int(tx.mix(total[p : p + 1])[0])], p) for p in np.flatnonzero(found).tolist())
-        return out
+                code = tx.mix(total)
+                found = np.flatnonzero(np.isin(code, np.array(list(codes), U)) & tx.whole(of, len(total), n))
+                at.append(found)
+                item.append(np.array([codes[c] for c in code[found].tolist()], np.int64))
+                shift.append(found)
+        at, item, shift = (np.concatenate(x) for x in (at, item, shift))
+        doc = np.searchsorted(of, at, "right") - 1
+        return list(map(tuple, np.unique(np.stack([doc, item, shift], 1), axis=0).tolist()))
 
 
 def overlap(doc: np.ndarray, item: np.ndarray, shift: int) -> int:
@@ -133,15 +141,12 @@ def _scan(shared):
             for w in tx.each_chunk(lowered(b.column(1)), tx.ALNUM_LOWER):
                 h = w.hashes()
                 per_doc: list[dict[int, int]] = [{} for _ in range(w.last - w.first)]
-                hits = bench.hits(h, w.of)
-                for item, at in sorted(hits):
-                    # The place in the chunk names the document: where the item's first seed place may lie before it, a token within the hit does.
-                    for d in {int(np.searchsorted(w.of, min(max(at + q, 0), len(h) - 1), "right")) - 1 for q in (0, len(bench.words[item]) - 1, len(bench.words[item]) // 2)}:
-                        i, j = int(w.of[d]), int(w.of[d + 1])
-                        n = overlap(h[i:j], bench.words[item], at - i)
-                        if n:
-                            k = bench.ids[item]
-                            per_doc[d][k] = max(n, per_doc[d].get(k, 0))
+                for d, item, at in bench.hits(h, w.of):
+                    i, j = int(w.of[d]), int(w.of[d + 1])
+                    n = overlap(h[i:j], bench.words[item], at - i)
+                    if n:
+                        k = bench.ids[item]
+                        per_doc[d][k] = max(n, per_doc[d].get(k, 0))
                 yield _rows(b.column(0).slice(w.first, len(per_doc)), per_doc)
 
     return run

@@ -243,6 +243,16 @@ def test_automaton_is_normalised(small):
         assert mass + rest * 10.0**lp == pytest.approx(1, abs=1e-6)
 
 
+def test_decontamination_of_short_documents(spark):
+    """A document that quotes an inner part of a longer item, between other documents."""
+    item = [f"q{k}" for k in range(60)]
+    texts = ["before " * 40, " ".join(item[3:29]), "after " * 40, " ".join(item[40:53]), " ".join(item[20:32]), "", " ".join(item[22:35])]
+    df, bench = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1), spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
+    for limit in (10**6, 0):
+        got = {r.doc_id: r.equal_tokens for r in decontaminate.find_leaks(df, bench, broadcast_words=limit).collect()}
+        assert got == {0: 0, 1: 26, 2: 0, 3: 13, 4: 0, 5: 0, 6: 13}
+
+
 @pytest.mark.parametrize("share", [0.0, 3e-7, 1.0])
 def test_language_model_keeps_rare_grams(spark, small, monkeypatch, share):
     """A phrase that occurs twice is scored by its triples however many other tokens there are; broadcast and joined arcs agree."""
