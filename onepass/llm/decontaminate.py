@@ -1,11 +1,14 @@
 """Benchmark decontamination by spaced-seed hashing.
 
-Tokens are runs of letters and digits, lower-cased.  Each fixed mask keeps 7 of
-11 consecutive token positions and ignores the others, so a substituted word
-spoils only the seeds that look at it.  Seeds of documents and of benchmark
-items are matched by hash; around each hit the two texts are aligned without
-gaps, and the best stretch is verified: at least ``LEAST`` equal tokens (or the
-whole item, if that is shorter) and at least ``IDENTITY`` of its positions equal.
+Tokens are runs of letters and digits, lower-cased.  Each fixed mask looks at
+some of a few consecutive token positions and ignores the others, so a
+substituted word spoils only the seeds that look at it.  Seeds of documents and
+of benchmark items are matched by hash; around each hit the two texts are
+aligned without gaps, and verified: some stretch must have at least ``LEAST``
+equal tokens (or the whole item, if that is shorter) and at least ``IDENTITY``
+of its positions equal.  Such a stretch has a run of 4 equal tokens (E equal
+tokens and at most E / 4 others make at most E / 4 + 1 runs), so the last mask
+misses none.
 """
 
 from __future__ import annotations
@@ -20,8 +23,9 @@ from . import text as tx
 from .fair_mix import word_count
 from .store import Tables
 
-# Fixed masks: the positions of 11 consecutive tokens that a seed looks at.
-MASKS = ((0, 1, 2, 3, 5, 8, 10), (0, 2, 3, 6, 7, 9, 10), (0, 1, 4, 5, 6, 9, 10), (0, 3, 4, 5, 7, 8, 10))
+# Fixed masks: the positions of consecutive tokens that a seed looks at.
+MASKS = ((0, 1, 2, 3, 5, 8, 10), (0, 2, 3, 6, 7, 9, 10), (0, 1, 4, 5, 6, 9, 10), (0, 3, 4, 5, 7, 8, 10), (0, 1, 2, 3))
+# Items of fewer than SPAN tokens are looked up whole.
 SPAN, LEAST, IDENTITY = 11, 13, 0.8
 #: A benchmark of up to so many words is broadcast; beyond, seeds are joined.
 BROADCAST_WORDS = 2_000_000
@@ -30,13 +34,14 @@ U = np.uint64
 
 def seeds(h: np.ndarray, of: np.ndarray, mask: int) -> tuple[np.ndarray, np.ndarray]:
     """Hash of the seed at each place, and whether it lies within one text."""
-    n = len(h) - SPAN + 1
+    span = MASKS[mask][-1] + 1
+    n = len(h) - span + 1
     if n < 1:
         return np.zeros(0, U), np.zeros(0, bool)
-    total = np.full(n, tx.ODD[60 + mask])
+    total = np.full(n, tx.ODD[59 + mask])
     for k, j in enumerate(MASKS[mask]):
         total += h[j : j + n] * tx.ODD[k]
-    return tx.mix(total), tx.whole(of, n, SPAN)
+    return tx.mix(total), tx.whole(of, n, span)
 
 
 def lowered(col: pa.Array) -> pa.Array:
@@ -104,23 +109,24 @@ class Benchmark:
 
 
 def overlap(doc: np.ndarray, item: np.ndarray, shift: int) -> int:
-    """Equal tokens of the best gapless stretch at this alignment; 0 where it does not qualify.
+    """The most equal tokens of a gapless stretch at this alignment that qualifies; 0 where none does.
 
-    A stretch's score is its equal tokens less 4 for each other one, so that a
-    best stretch keeps the required identity at each of its ends.
+    A stretch keeps the required identity where its equal tokens less ``odds``
+    for each other one are not negative.  From each end, the furthest such
+    start has the most equal tokens.
     """
     a, b = max(0, -shift), min(len(item), len(doc) - shift)
     if b <= a:
         return 0
     same = item[a:b] == doc[a + shift : b + shift]
-    score = np.cumsum(np.where(same, 1.0, -IDENTITY / (1 - IDENTITY)))
-    low = np.minimum.accumulate(np.append(0.0, score[:-1]))
-    end = int(np.argmax(score - low))
-    if score[end] - low[end] <= 0:
+    equal = np.append(0, np.cumsum(same))
+    if equal[-1] < min(LEAST, len(item)):
         return 0
-    start = int(np.argmin(np.append(0.0, score[:end])))
-    equal = int(same[start : end + 1].sum())
-    return equal if equal >= min(LEAST, len(item)) and equal >= IDENTITY * (end + 1 - start) else 0
+    odds = round(IDENTITY / (1 - IDENTITY))
+    score = np.append(0, np.cumsum(np.where(same, 1, -odds)))
+    start = np.searchsorted(-np.minimum.accumulate(score), -score, "left")
+    most = int((equal - equal[start]).max())
+    return most if most >= min(LEAST, len(item)) else 0
 
 
 FOUND = "doc_id long, contaminated boolean, n_items long, items array<long>, equal_tokens long"

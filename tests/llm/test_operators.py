@@ -253,6 +253,37 @@ def test_decontamination_of_short_documents(spark):
         assert got == {0: 0, 1: 26, 2: 0, 3: 13, 4: 0, 5: 0, 6: 13}
 
 
+def test_decontamination_of_substituted_phrases(spark):
+    """Three adjacent words substituted between runs of equal ones, and the hardest spread of substitutions."""
+    item = [f"q{k}" for k in range(27)]
+    cut = lambda n, at: " ".join(f"z{k}" if k in at else w for k, w in enumerate(item[:n]))
+    texts = [cut(27, {12, 13, 14}), cut(23, {10, 11, 12}), cut(16, {3, 7, 11}), cut(16, {3, 7, 11, 15}), cut(15, {3, 7, 11}), cut(27, {4, 9, 14, 19, 24})]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    items = [(1, " ".join(item)), (2, " ".join(item[:23])), (3, " ".join(item[:16]))]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    for limit in (10**6, 0):
+        got = {r.doc_id: (r.items, r.equal_tokens) for r in decontaminate.find_leaks(df, bench, broadcast_words=limit).collect()}
+        assert got == {0: ([1, 2, 3], 24), 1: ([1, 2, 3], 20), 2: ([1, 2, 3], 13), 3: ([], 0), 4: ([], 0), 5: ([1, 2, 3], 22)}
+
+
+def test_overlap_is_any_stretch_within_the_bounds():
+    import random
+
+    import numpy as np
+
+    rng = random.Random(5)
+    for _ in range(400):
+        n = rng.randint(1, 40)
+        same = [rng.random() < 0.82 for _ in range(n)]
+        item = np.arange(n)
+        doc = np.where(same, item, -1)
+        fits = [sum(same[i:j]) for i in range(n) for j in range(i + 1, n + 1) if 5 * sum(same[i:j]) >= 4 * (j - i)]
+        want = max([x for x in fits if x >= min(13, n)], default=0)
+        assert decontaminate.overlap(doc, item, 0) == want
+        if want and n >= 13:
+            assert "1111" in "".join(str(int(x)) for x in same)
+
+
 @pytest.mark.parametrize("share", [0.0, 3e-7, 1.0])
 def test_language_model_keeps_rare_grams(spark, small, monkeypatch, share):
     """A phrase that occurs twice is scored by its triples however many other tokens there are; broadcast and joined arcs agree."""
