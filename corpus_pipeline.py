@@ -30,10 +30,13 @@ def _with(docs: DataFrame, verdicts: DataFrame, how: str = "inner") -> DataFrame
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents without any letter, whose language is ``und``.
 
-    Rows that repeat an id go only if all rows of that id have none.
+    Rows that repeat an id go only if all rows of that id have none.  Where no
+    language can be learnt, as no text is labelled, the letters alone decide.
     """
     docs = _documents(docs)
-    named = langid.identify(docs).filter("lang_pred <> 'und'").select("doc_id").distinct()
+    parser = langid.train(docs)
+    with_letters = langid.identify(docs, parser=parser).filter("lang_pred <> 'und'") if parser.langs else docs.filter(F.col("text").rlike(r"[A-Za-z\x{80}-\x{10FFFF}]"))
+    named = with_letters.select("doc_id").distinct()
     return _with(docs, named, "left_semi")
 
 

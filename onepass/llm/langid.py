@@ -78,6 +78,7 @@ class Parser:
     """The automata of all languages as one table; a missing transition holds -1."""
 
     def __init__(self, texts: dict[str, bytes]):
+        self.texts = texts
         self.langs = sorted(texts)
         tables, roots, at = [], [], 0
         for lang in self.langs:
@@ -89,6 +90,10 @@ class Parser:
         self.table = np.concatenate(tables).ravel() if tables else np.zeros(0, np.int32)
         self.roots = np.array(roots, np.int32)
 
+    def __reduce__(self):
+        # The texts are far smaller than the table, which each worker builds once.
+        return Parser, (self.texts,)
+
     def phrases(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Phrases of each text under each language, and its number of symbols."""
         n = len(offsets) - 1
@@ -159,21 +164,31 @@ def _identify(shared):
 def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", folds: int = 4, fold: int = 2) -> Parser:
     """Automata from labelled rows whose crc32(id) modulo ``folds`` is not ``fold``.
 
-    A bounded sample: of each language, whole rows in a fixed pseudo-random
-    order until ``TRAIN_BYTES`` are reached, among ``TRAIN_ROWS`` rows at most;
-    rows of over a third of the bytes give way to shorter ones.
+    A bounded sample: of each language, rows in a fixed pseudo-random order
+    until ``TRAIN_BYTES`` are reached, among ``TRAIN_ROWS`` rows at most; rows of
+    over a third of the bytes come after all shorter ones, with their first
+    third.  Every language with a labelled text that is not empty is learnt.
     """
-    labelled = docs.select(F.col(id_col).alias("i"), F.col(text_col).alias("body"), F.col(lang_col).cast("string").alias("lang")).filter(F.col("lang").isNotNull() & F.col("body").isNotNull() & (remainder("i", folds) != fold))
-    short = labelled.filter(F.octet_length("body").between(1, TRAIN_BYTES // 3))
-    key = F.xxhash64("i", "body")
-    least = short.groupBy("lang").agg(F.count("*").alias("n"))
-    langs = {r.lang: r.n for r in least.collect()}
+    third = TRAIN_BYTES // 3
+    size = F.octet_length("body")
+    labelled = docs.select(F.col(id_col).alias("i"), F.col(text_col).alias("body"), F.col(lang_col).cast("string").alias("lang")).filter(F.col("lang").isNotNull() & (size > 0) & (remainder("i", folds) != fold))
+    labelled = labelled.select("lang", (size > third).alias("long"), F.xxhash64("i", "body").alias("key"), F.least(size, F.lit(third)).alias("size"), "body")
+    groups = {(r.lang, r.long): r.n for r in labelled.groupBy("lang", "long").agg(F.count("*").alias("n")).collect()}
     texts: dict[str, bytes] = {}
-    for lang, n in sorted(langs.items()):
-        share = min(1.0, 4 * TRAIN_ROWS / n)
-        some = short.filter((F.col("lang") == lang) & (F.pmod(key, F.lit(1_000_000)) < int(share * 1_000_000) + 1))
-        rows = some.orderBy(key).limit(max(20, TRAIN_BYTES // 300)).select("body").collect()
-        texts[lang] = b" ".join(r.body.encode() for r in rows)[:TRAIN_BYTES]
+    for lang in sorted({x for x, _ in groups}):
+        # Of many rows, about four times those looked at, by their key, are put in order.
+        among = F.lit(False)
+        for long in (False, True):
+            share = min(1.0, 4 * TRAIN_ROWS / groups.get((lang, long), 1))
+            among |= (F.col("long") == long) & (F.pmod("key", F.lit(1_000_000)) < int(share * 1_000_000) + 1)
+        some = labelled.filter((F.col("lang") == lang) & among).orderBy("long", "key")
+        n, held = 0, 0
+        for r in some.limit(TRAIN_ROWS).select("size").collect():
+            n, held = n + 1, held + r.size + 1
+            if held > TRAIN_BYTES:
+                break
+        rows = some.limit(n).select(F.substring("body", 1, third).alias("body")).collect()
+        texts[lang] = b" ".join(r.body.encode()[:third] for r in rows)[:TRAIN_BYTES]
     return Parser(texts)
 
 

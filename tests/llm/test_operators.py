@@ -397,6 +397,19 @@ def test_language(docs, empty, small):
     assert langid.identify(empty).count() == 0
 
 
+def test_languages_of_long_or_many_rows(spark):
+    import corpus_pipeline
+
+    ids = [i for i in range(1, 4000) if zlib.crc32(str(i).encode()) % 4 != 2]
+    long = [(ids[0], "zwölf größere würste " * 700, "de"), (ids[1], "the quick brown fox " * 700, "en"), (ids[2], "the lazy dog", "en")]
+    df = spark.createDataFrame([*long, (ids[3], "größere würste", None)], "doc_id long, text string, lang string")
+    assert {r.doc_id: r.lang_pred for r in langid.identify(df).collect()} == {ids[0]: "de", ids[1]: "en", ids[2]: "en", ids[3]: "de"}
+    many = spark.createDataFrame([(i, f"w{i:06d}", "xx") for i in ids[:2500]], "doc_id long, text string, lang string")
+    assert len(langid.train(many).texts["xx"].split()) == langid.TRAIN_ROWS
+    bare = spark.createDataFrame([(1, "some text", None, None, 9), (2, "12 ?!", None, None, 5), (3, "é", None, None, 1), (4, None, None, None, None)], "doc_id long, text string, lang string, source string, n_chars long")
+    assert sorted(r.doc_id for r in corpus_pipeline.language(spark, bare, "").collect()) == [1, 3]
+
+
 def test_phrases_of_the_cross_parsing():
     import numpy as np
 
