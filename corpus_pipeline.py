@@ -8,7 +8,7 @@ columns are dropped; an empty table passes through.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from onepass.llm import decontaminate, fair_mix, langid, near_dup, secrets
@@ -40,19 +40,25 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return _with(docs, named, "left_semi")
 
 
+def _keyed(docs: DataFrame) -> DataFrame:
+    """``docs`` with a number ``row`` of each row's own, written so that it stays."""
+    return Tables(docs.sparkSession).save(_documents(docs).withColumn("row", F.monotonically_increasing_id()))
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document with the smallest id of each component; of rows that repeat that id, one."""
-    docs = _documents(docs)
-    kept = near_dup.near_duplicates(docs).filter("kept").select("doc_id").distinct()
-    return _with(docs, kept, "left_semi").dropDuplicates(["doc_id"])
+    """Keeps one row of each component, that with the smallest id, null ids last; ids alone link nothing."""
+    docs = _keyed(docs)
+    found = near_dup.near_duplicates(docs, "row").select("row", "component_id").join(docs.select("row", "doc_id"), "row")
+    kept = found.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("least")).select(F.col("least.row").alias("row"))
+    return docs.join(kept, "row", "left_semi").select(*COLUMNS)
 
 
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents that hold a passage of the benchmark."""
-    docs = _documents(docs)
+    """Drops documents that hold a passage of the benchmark; rows that share an id, or have none, are judged each for itself."""
+    docs = _keyed(docs)
     benchmark = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
-    leaks = decontaminate.find_leaks(docs, benchmark).filter("contaminated").select("doc_id").distinct()
-    return _with(docs, leaks, "left_anti")
+    leaks = decontaminate.find_leaks(docs, benchmark, "row").filter("contaminated").select("row")
+    return docs.join(leaks, "row", "left_anti").select(*COLUMNS)
 
 
 def without_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -62,10 +68,21 @@ def without_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents that the mix takes, with ``size``, ``target`` of their source, and ``taken``, the words it takes of them."""
-    docs = _documents(docs)
-    taken = fair_mix.mix(docs).filter("taken > 0").select("doc_id", "size", "source_size", "target", "taken").dropDuplicates(["doc_id"])
-    return _with(docs, taken)
+    """The documents that the mix takes, with ``size``, ``target`` of their source, and ``taken``, the words it takes of them.
+
+    Rows that share an id, or have none, each have figures of their own; those
+    of equal size in sources of equal size may swap them.
+    """
+    docs = _keyed(docs)
+    sized = docs.select("row", "doc_id", "source", fair_mix.word_count(F.col("text")).alias("size"), F.xxhash64("source", "text").alias("mark"))
+    totals = sized.groupBy(F.col("source").alias("of")).agg(F.sum("size").alias("source_size"))
+    same = ("doc_id", "size", "source_size")
+    sized = sized.join(totals, F.col("source").eqNullSafe(F.col("of"))).filter("size > 0").withColumn("place", F.row_number().over(Window.partitionBy(*same).orderBy("mark")))
+    figures = fair_mix.mix(docs).filter("size > 0").withColumn("place", F.row_number().over(Window.partitionBy(*same).orderBy("target", "taken")))
+    figures = figures.filter("taken > 0").select(F.col("doc_id").alias("mixed_id"), *same[1:], "place", "target", "taken")
+    found = sized.join(figures, [sized.doc_id.eqNullSafe(figures.mixed_id), *(sized[c] == figures[c] for c in (*same[1:], "place"))])
+    found = found.select("row", sized["size"], sized["source_size"], "target", "taken")
+    return docs.join(found, "row").select(*COLUMNS, "size", "source_size", "target", "taken")
 
 
 STAGES = [

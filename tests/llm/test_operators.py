@@ -410,6 +410,24 @@ def test_languages_of_long_or_many_rows(spark):
     assert sorted(r.doc_id for r in corpus_pipeline.language(spark, bare, "").collect()) == [1, 3]
 
 
+def test_pipeline_keeps_documents_of_shared_and_null_ids(spark):
+    import corpus_pipeline
+
+    texts = [" ".join(f"t{k}_{j}" for j in range(40)) for k in range(5)]
+    leak = spark.read.parquet(f"{SF}/benchmark.parquet").filter("size(split(text, ' ')) > 20").first().text
+    data = [(None, texts[0]), (None, texts[1]), (7, texts[2]), (7, texts[3]), (9, texts[4]), (8, texts[4]), (None, texts[4]), (7, texts[2]), (None, leak), (7, leak + " more"), (None, None)]
+    df = spark.createDataFrame([(i, t, "en", ["a", None][k % 2], len(t or "")) for k, (i, t) in enumerate(data)], "doc_id long, text string, lang string, source string, n_chars long")
+    kept = corpus_pipeline.near_duplicates(spark, df, SF)
+    want = Counter([(None, texts[0]), (None, texts[1]), (7, texts[2]), (7, texts[3]), (8, texts[4]), (None, None)])
+    assert Counter((r.doc_id, r.text) for r in kept.collect() if not (r.text or "").startswith(leak)) == want
+    clean = corpus_pipeline.decontaminated(spark, df, SF)
+    assert Counter((r.doc_id, r.text) for r in clean.collect()) == Counter(x for x in data if not (x[1] or "").startswith(leak))
+    mix = corpus_pipeline.mixed(spark, df, SF).collect()
+    figures = fair_mix.mix(df).filter("taken > 0").collect()
+    assert Counter((r.doc_id, r.size, r.target, r.taken) for r in mix) == Counter((r.doc_id, r.size, r.target, r.taken) for r in figures) and len(mix) > 5
+    assert not Counter((r.doc_id, r.text) for r in mix) - Counter(data)
+
+
 def test_phrases_of_the_cross_parsing():
     import numpy as np
 
