@@ -40,3 +40,9 @@ def test_streamed_operator_agrees_with_batch(spark):
     q = __spark_entry__.queries()
     got, batch = (Counter((r.u, r.c) for r in q[n](spark, SF).collect()) for n in ("st_stateful_opo", "w1"))
     assert got <= batch and sum(got.values()) >= 0.9 * sum(batch.values())
+
+
+@pytest.mark.parametrize("form", ["inner", "left", "right", "full"])
+def test_joins_of_whole_tables(spark, duck, form):
+    test_against_oracle(spark, duck, f"join_{form}_whole")
+    assert "%" not in __spark_entry__.oracle_sql()[f"join_{form}_whole"].split("FROM o ")[-1]
