@@ -116,7 +116,7 @@ def all_spans(text: str, base: list[tuple[int, int, int]], model: Markov, thresh
     for m in CANDIDATE.finditer(text):
         a, b = m.span()
         token = m[0]
-        if not any(c.isdigit() for c in token) or any(s <= a and b <= e for s, _, e in base):
+        if any(s <= a and b <= e for s, _, e in base):
             continue
         if model.score(token) > threshold:
             more.append((a, 3, b))

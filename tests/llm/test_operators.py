@@ -284,6 +284,18 @@ def test_overlap_is_any_stretch_within_the_bounds():
             assert "1111" in "".join(str(int(x)) for x in same)
 
 
+def test_secrets_without_digits():
+    import numpy as np
+
+    rng, model = np.random.default_rng(7), secrets.default_model()
+    mixed = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ"
+    keys = ["".join(rng.choice(list(x), 24)) for x in (mixed, mixed[:26], mixed[26:]) for _ in range(100)]
+    found = [secrets.all_spans(f"see {x} here", [], model) == [(4, 3, 28)] for x in keys]
+    assert sum(found[:100]) > 95 and sum(found) > 240, (sum(found[:100]), sum(found[100:200]), sum(found[200:]))
+    plain = ["internationalization", "some_ordinary_identifier_name", "Rechtsschutzversicherung", "counterrevolutionaries"]
+    assert not any(secrets.all_spans(x, [], model) for x in plain)
+
+
 @pytest.mark.parametrize("share", [0.0, 3e-7, 1.0])
 def test_language_model_keeps_rare_grams(spark, small, monkeypatch, share):
     """A phrase that occurs twice is scored by its triples however many other tokens there are; broadcast and joined arcs agree."""
