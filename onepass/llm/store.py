@@ -31,10 +31,20 @@ class Tables:
         df.write.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def finish(self, df: DataFrame) -> DataFrame:
+        """``df`` saved, with all earlier tables dropped, which it no longer needs."""
+        done, last = range(1, self.n + 1), self.save(df)
+        for k in done:
+            self._delete(f"{self.root}/{k}")
+        return last
+
+    def _delete(self, path: str) -> None:
+        jvm = self.spark.sparkContext._jvm
+        path = jvm.org.apache.hadoop.fs.Path(path)
+        path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
     def drop(self, *frames: DataFrame) -> None:
         """Deletes what ``save`` returned, once no later table needs it."""
-        jvm = self.spark.sparkContext._jvm
         for df in frames:
             for f in df.inputFiles()[:1]:
-                path = jvm.org.apache.hadoop.fs.Path(f).getParent()
-                path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+                self._delete(f.rpartition("/")[0])

@@ -86,10 +86,11 @@ def test_near_duplicates(docs, empty, small):
     assert near_dup.near_duplicates(empty).count() == 0
 
 
-def test_near_duplicates_of_a_large_group(spark, monkeypatch):
-    """Nodes above the limit, pivots, and families of several blocks."""
-    monkeypatch.setattr(near_dup, "LIMIT", 8)
-    monkeypatch.setattr(near_dup, "WIDE", 4)
+@pytest.mark.parametrize("heavy", [8, 10**6])
+def test_near_duplicates_of_a_large_group(spark, monkeypatch, heavy):
+    """Nodes above the limits, pivots, and families of several blocks."""
+    monkeypatch.setattr(near_dup, "LIMIT", 4)
+    monkeypatch.setattr(near_dup, "HEAVY", heavy)
     monkeypatch.setattr(near_dup, "BLOCK", 10)
     monkeypatch.setattr(near_dup, "MAX_DEPTH", 2)
     base = [f"t{i}" for i in range(80)]
