@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -25,19 +26,28 @@ class Tables:
         self.root = f"{folder(spark)}/tables-{uuid.uuid4().hex}"
         self.n = 0
 
-    def save(self, df: DataFrame) -> DataFrame:
+    def save(self, df: DataFrame, free: bool = False) -> DataFrame:
+        """``free``: also lets go of the shuffle files that it took, where these are large."""
         self.n += 1
         path = f"{self.root}/{self.n}"
         df.write.parquet(path)
+        if free:
+            self.free()
         return self.spark.read.schema(df.schema).parquet(path)
 
     def finish(self, df: DataFrame) -> DataFrame:
         """``df`` saved, with all earlier tables dropped, which it no longer needs."""
-        done, last = range(1, self.n + 1), self.save(df)
+        done, last = range(1, self.n + 1), self.save(df, free=True)
         for k in done:
             self._delete(f"{self.root}/{k}")
         return last
 
+    def free(self) -> None:
+        """Lets executors delete shuffle files of jobs that have ended, which they keep until the driver's JVM collects its garbage."""
+        for _ in range(2):  # what the first finds unused still refers to the rest
+            self.spark.sparkContext._jvm.System.gc()
+            time.sleep(0.2)
+
     def _delete(self, path: str) -> None:
         jvm = self.spark.sparkContext._jvm
         path = jvm.org.apache.hadoop.fs.Path(path)
