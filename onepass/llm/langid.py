@@ -11,8 +11,9 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import text as tx
 from .lm import remainder
@@ -99,7 +100,11 @@ class Parser:
         n = len(offsets) - 1
         first = np.concatenate([np.arange(a, max(b, a + 1), PIECE) for a, b in zip(offsets[:-1], offsets[1:])]) if n else np.zeros(0, np.int64)
         owner = np.repeat(np.arange(n), np.maximum(1, -(-np.diff(offsets) // PIECE)))
-        sizes = np.minimum(first + PIECE, offsets[owner + 1]) - first
+        whole = first == offsets[owner]
+        for _ in range(3):  # a piece begins on a character
+            inner = np.flatnonzero(~whole & (first < offsets[owner + 1]))
+            first[inner] += data[first[inner]] & 0xC0 == 0x80
+        sizes = np.where(np.append(owner[1:], -1) == owner, np.append(first[1:], 0), offsets[owner + 1]) - first
         total = np.zeros((n, len(self.langs)), np.int64)
         order = np.argsort(-sizes, kind="stable")
         codes = CLASS[data]
@@ -134,7 +139,17 @@ def _codes(b: np.ndarray) -> np.ndarray:
 PREDICTED = "doc_id long, lang_pred string, score double, phrases array<long>"
 
 
-def _identify(shared):
+def _letters(data: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Which texts have a letter, by their Unicode categories."""
+    plain = np.zeros(len(data) + 1, np.int64)
+    np.cumsum((CLASS[data] >= 2) & (data < 128), out=plain[1:])
+    has = plain[at[1:]] > plain[at[:-1]]
+    for d in np.flatnonzero(~has & (at[1:] > at[:-1])).tolist():
+        has[d] = any(map(str.isalpha, data[at[d] : at[d + 1]].tobytes().decode("utf-8", "ignore")))
+    return has
+
+
+def _identify(shared, names: list[str]):
     def run(batches):
         parser = shared.value
         langs = np.array([*parser.langs, "und"], object)
@@ -143,9 +158,7 @@ def _identify(shared):
             for i, j in tx.chunks(offsets, 4 << 20):
                 piece = data[offsets[i] : offsets[j]]
                 at = offsets[i : j + 1] - offsets[i]
-                has = np.zeros(len(piece) + 1, np.int64)
-                np.cumsum(CLASS[piece] >= 2, out=has[1:])
-                letters = has[at[1:]] > has[at[:-1]]
+                letters = _letters(piece, at)
                 if parser.langs:
                     total, size = parser.phrases(piece, at)
                     best = np.where(letters, total.argmin(1), len(parser.langs))
@@ -156,7 +169,8 @@ def _identify(shared):
                 else:
                     total, best, score = np.zeros((j - i, 0), np.int64), np.zeros(j - i, np.int64), np.zeros(j - i)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, total.size + 1, max(1, total.shape[1]), dtype=np.int32) if total.size else np.zeros(j - i + 1, np.int32)), pa.array(total.ravel()))
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array(langs[best], pa.string()), pa.array(score), lists], names=["doc_id", "lang_pred", "score", "phrases"])
+                carried = [b.column(k).slice(i, j - i) for k in range(2, b.num_columns)]
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array(langs[best], pa.string()), pa.array(score), lists, *carried], names=["doc_id", "lang_pred", "score", "phrases", *names])
 
     return run
 
@@ -173,26 +187,21 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
     size = F.octet_length("body")
     labelled = docs.select(F.col(id_col).alias("i"), F.col(text_col).alias("body"), F.col(lang_col).cast("string").alias("lang")).filter(F.col("lang").isNotNull() & (size > 0) & (remainder("i", folds) != fold))
     labelled = labelled.select("lang", (size > third).alias("long"), F.xxhash64("i", "body").alias("key"), F.least(size, F.lit(third)).alias("size"), "body")
-    groups = {(r.lang, r.long): r.n for r in labelled.groupBy("lang", "long").agg(F.count("*").alias("n")).collect()}
-    texts: dict[str, bytes] = {}
-    for lang in sorted({x for x, _ in groups}):
-        # Of many rows, about four times those looked at, by their key, are put in order.
-        among = F.lit(False)
-        for long in (False, True):
-            share = min(1.0, 4 * TRAIN_ROWS / groups.get((lang, long), 1))
-            among |= (F.col("long") == long) & (F.pmod("key", F.lit(1_000_000)) < int(share * 1_000_000) + 1)
-        some = labelled.filter((F.col("lang") == lang) & among).orderBy("long", "key")
-        n, held = 0, 0
-        for r in some.limit(TRAIN_ROWS).select("size").collect():
-            n, held = n + 1, held + r.size + 1
-            if held > TRAIN_BYTES:
-                break
-        rows = some.limit(n).select(F.substring("body", 1, third).alias("body")).collect()
-        texts[lang] = b" ".join(r.body.encode()[:third] for r in rows)[:TRAIN_BYTES]
-    return Parser(texts)
-
-
-def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", folds: int = 4, fold: int = 2, parser: Parser | None = None) -> DataFrame:
+    # Of many rows, about four times those looked at, by their key, are put in order.
+    shares = [(r.lang, r.long, int(min(1.0, 4 * TRAIN_ROWS / r.n) * 1_000_000) + 1) for r in labelled.groupBy("lang", "long").agg(F.count("*").alias("n")).collect()]
+    if not shares:
+        return Parser({})
+    some = labelled.join(F.broadcast(docs.sparkSession.createDataFrame(shares, "lang string, long boolean, share int")), ["lang", "long"]).filter(F.pmod("key", F.lit(1_000_000)) < F.col("share"))
+    each = Window.partitionBy("lang").orderBy("long", "key")
+    before = F.coalesce(F.sum(F.col("size") + 1).over(each.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    some = some.select("lang", F.row_number().over(each).alias("n"), before.alias("before"), F.substring("body", 1, third).alias("body")).filter((F.col("n") <= TRAIN_ROWS) & (F.col("before") <= TRAIN_BYTES))
+    texts: dict[str, list[bytes]] = {}
+    for r in sorted(some.select("lang", "n", "body").collect(), key=lambda r: (r.lang, r.n)):
+        texts.setdefault(r.lang, []).append(r.body.encode()[:third])
+    return Parser({lang: b" ".join(x)[:TRAIN_BYTES] for lang, x in texts.items()})
+
+
+def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", folds: int = 4, fold: int = 2, parser: Parser | None = None, carry: tuple[str, ...] = ()) -> DataFrame:
     """``(doc_id, held_out, lang_pred, score, phrases)``, a row for each row of ``docs``.
 
     ``und`` where the text is null or has no letter, or where no labelled text
@@ -200,10 +209,15 @@ def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", la
     of the winner in a softmax over phrases per symbol, 0 for ``und``; phrases
     are in order of the languages' names.  A null id is neither learnt from nor
     held out.  Repeated rows give equal rows; other columns are not read; an
-    empty table gives an empty result.
+    empty table gives an empty result.  Columns named in ``carry`` come along,
+    as ``carried_`` and their name.
     """
     parser = parser or train(docs, id_col, text_col, lang_col, folds, fold)
     shared = docs.sparkSession.sparkContext.broadcast(parser)
-    out = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("body")).mapInArrow(_identify(shared), PREDICTED)
+    more = [F.col(c).alias(f"carried_{c}") for c in carry]
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("body"), *more)
+    names = rows.columns[2:]
+    schema = T.StructType([*T.StructType.fromDDL(PREDICTED).fields, *rows.schema.fields[2:]])
+    out = rows.mapInArrow(_identify(shared, names), schema)
     held = F.coalesce(remainder("doc_id", folds) == fold, F.lit(False))
-    return out.select(F.col("doc_id").alias(id_col), held.alias("held_out"), "lang_pred", "score", "phrases")
+    return out.select(F.col("doc_id").alias(id_col), held.alias("held_out"), "lang_pred", "score", "phrases", *names)
