@@ -67,8 +67,8 @@ class SuffixAutomaton:
             last = cur
         self.nexts = nexts
 
-    def table(self) -> np.ndarray:
-        t = np.full((len(self.nexts), WIDTH), -1, np.int32)
+    def table(self, width: int = WIDTH) -> np.ndarray:
+        t = np.full((len(self.nexts), width), -1, np.int32)
         for s, arcs in enumerate(self.nexts):
             for c, q in arcs.items():
                 t[s, c] = q
@@ -82,8 +82,14 @@ class Parser:
         self.texts = texts
         self.langs = sorted(texts)
         tables, roots, at = [], [], 0
+        # Columns are the classes of bytes that occur, and a last one for all others.
+        seen = np.unique(np.concatenate([np.zeros(0, np.int32), *(CLASS[np.frombuffer(x, np.uint8)] for x in texts.values())]))
+        self.width = len(seen) + 1
+        column = np.full(WIDTH, len(seen), np.int32)
+        column[seen] = np.arange(len(seen))
+        self.codes = column[CLASS]
         for lang in self.langs:
-            t = SuffixAutomaton(_codes(np.frombuffer(texts[lang], np.uint8)).tolist()).table()
+            t = SuffixAutomaton(self.codes[np.frombuffer(texts[lang], np.uint8)].tolist()).table(self.width)
             t[t >= 0] += at
             tables.append(t)
             roots.append(at)
@@ -107,7 +113,7 @@ class Parser:
         sizes = np.where(np.append(owner[1:], -1) == owner, np.append(first[1:], 0), offsets[owner + 1]) - first
         total = np.zeros((n, len(self.langs)), np.int64)
         order = np.argsort(-sizes, kind="stable")
-        codes = CLASS[data]
+        codes = self.codes[data]
         for k in range(0, len(order), SIDE_BY_SIDE):
             some = order[k : k + SIDE_BY_SIDE]
             np.add.at(total, owner[some], self._parse(codes, first[some], sizes[some]))
@@ -122,20 +128,16 @@ class Parser:
             while live and sizes[live - 1] <= i:
                 live -= 1
             c = codes[first[:live] + i][:, None]
-            to = self.table[state[:live] * WIDTH + c]
+            to = self.table[state[:live] * self.width + c]
             stuck = to < 0
             # An open phrase ends before this symbol, which opens the next; one the language has never seen is a phrase itself.
-            again = self.table[roots * WIDTH + c]
+            again = self.table[roots * self.width + c]
             count[:live] += stuck & (state[:live] != roots)
             count[:live] += stuck & (again < 0)
             state[:live] = np.where(stuck, np.where(again < 0, roots, again), to)
         return count + (state != roots)
 
 
-def _codes(b: np.ndarray) -> np.ndarray:
-    return CLASS[b]
-
-
 PREDICTED = "doc_id long, lang_pred string, score double, phrases array<long>"
 
 

@@ -297,10 +297,11 @@ def test_secrets_without_digits():
     assert not any(secrets.all_spans(x, [], model) for x in plain)
 
 
-@pytest.mark.parametrize("share", [0.0, 3e-7, 1.0])
-def test_language_model_keeps_rare_grams(spark, small, monkeypatch, share):
-    """A phrase that occurs twice is scored by its triples however many other tokens there are; broadcast and joined arcs agree."""
-    monkeypatch.setattr(lm, "HOT_SHARE", share)
+@pytest.mark.parametrize("size", [1 << 10, 1 << 16, 1 << 21])
+def test_language_model_keeps_rare_grams(spark, small, monkeypatch, size):
+    """A phrase that occurs twice is scored by its triples however many other tokens there are, and however many shards and units."""
+    for name in ("SHARD_TOKENS", "UNIT", "MERGED"):
+        monkeypatch.setattr(lm, name, size)
     ids = [i for i in range(1, 4000) if zlib.crc32(str(i).encode()) % 10]
     texts = ["rare phrase of five words", "rare phrase of five words"] + [" ".join(f"x{(k * 7 + j * j) % 997}" for j in range(400)) for k in range(1000)]
     df = spark.createDataFrame(list(zip(ids, texts)), "doc_id long, text string")
@@ -441,6 +442,46 @@ def test_pipeline_keeps_documents_of_shared_and_null_ids(spark):
     assert not Counter((r.doc_id, r.text) for r in mix) - Counter(data)
 
 
+def test_letters_by_category(spark):
+    texts = ["\u2026", "\u2014\u2014 \u20ac \u2122", "\u0661\u0662\u0663", "\U0001f600", "\u3002", "12 ?!", "\u00e9", "\u65e5\u672c", "\u0430", "x", " ", "12 \u3002 \u00aa"]
+    df = spark.createDataFrame([(i, t, "en" if i == 9 else None) for i, t in enumerate(texts)] + [(101, "the lazy dog", "en")], "doc_id long, text string, lang string")
+    got = {r.doc_id: r.lang_pred for r in langid.identify(df).collect()}
+    assert {i for i, p in got.items() if p == "und"} == {i for i, t in enumerate(texts) if not any(map(str.isalpha, t))} == {0, 1, 2, 3, 4, 5, 10}
+
+
+def test_pieces_begin_on_characters():
+    import numpy as np
+
+    p = langid.Parser({"x": "\u65e5\u672c\u8a9e".encode() * 50})
+    data = ("a" + "\u65e5\u672c\u8a9e" * 400).encode()
+    seen = []
+    p._parse = lambda codes, first, sizes: seen.extend(zip(first.tolist(), sizes.tolist())) or np.zeros((len(first), 1), int)
+    p.phrases(np.frombuffer(data + b"zz", np.uint8), np.array([0, len(data), len(data), len(data) + 2]))
+    seen.sort()
+    assert all(data[a : a + n].decode() is not None for a, n in seen if a < len(data)) and sum(n for _, n in seen) == len(data) + 2
+
+
+def test_mix_of_extreme_sources(spark):
+    """Sources that run out just after time 1, one huge document, one source alone, and many null ids: all against the plain queue."""
+    rng = __import__("random").Random(3)
+    cases = [
+        [(i, 1 + i % 5, "a" if i % 9 else "b") for i in range(300)],
+        [(i, 900 if i == 7 else 1 + i % 3, "abc"[i % 3]) for i in range(120)],
+        [(None if i % 3 else i, rng.randint(0, 9), "x") for i in range(90)],
+        [(None if i % 2 else i, rng.randint(1, 40), rng.choice(["a", "b", "c", "d", None])) for i in range(400)],
+    ]
+    for data in cases:
+        df = spark.createDataFrame([(i, "w " * n, s) for i, n, s in data], "doc_id long, text string, source string")
+        got = Counter((r.doc_id, r.size, r.source_size, round(r.target, 6), r.taken) for r in fair_mix.mix(df).collect())
+        import duckdb
+        import pandas as pd
+
+        con = duckdb.connect()
+        con.register("documents", pd.DataFrame([(i, "w " * n, s) for i, n, s in data], columns=["doc_id", "text", "source"]).astype({"doc_id": "Int64"}))
+        want = Counter((r[0], r[1], r[2], round(r[3], 6), r[4]) for r in con.execute(fair_mix.ORACLE).fetchall())
+        assert got == want
+
+
 def test_phrases_of_the_cross_parsing():
     import numpy as np
 
