@@ -8,6 +8,7 @@ columns are dropped; an empty table passes through.
 
 from __future__ import annotations
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -15,50 +16,64 @@ from onepass.llm import decontaminate, fair_mix, langid, near_dup, secrets
 from onepass.llm.store import Tables
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+#: Bytes of row numbers that are broadcast at most.
+BROADCAST_BYTES = 8 << 20
 
 
 def _documents(docs: DataFrame) -> DataFrame:
     return docs.select(*COLUMNS)
 
 
-def _with(docs: DataFrame, verdicts: DataFrame, how: str = "inner") -> DataFrame:
-    """``docs`` joined with a frame of verdicts by id; null ids match each other."""
-    verdicts = verdicts.withColumnRenamed("doc_id", "verdict_id")
-    return docs.join(verdicts, docs.doc_id.eqNullSafe(verdicts.verdict_id), how).drop("verdict_id")
+def _keyed(docs: DataFrame) -> DataFrame:
+    """``docs`` with a number ``row`` of each row's own, the same whenever it is read.
+
+    Of files it is the file's number and the row's place in it; other frames are written first, so that the numbers stay.
+    """
+    try:
+        named = docs.select(*COLUMNS, F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("at"))
+    except AnalysisException:
+        return Tables(docs.sparkSession).save(_documents(docs).withColumn("row", F.monotonically_increasing_id()))
+    # One row for each file.
+    files = named.select("file").distinct().select("file", F.row_number().over(Window.orderBy("file")).cast("long").alias("number"))
+    return named.join(F.broadcast(files), "file").select(*COLUMNS, (F.shiftleft("number", 40) + F.col("at")).alias("row"))
+
+
+def _without(docs: DataFrame, gone: DataFrame, tables: Tables) -> DataFrame:
+    """The rows of ``docs`` whose ``row`` is not in ``gone``, which is broadcast where it is small."""
+    gone = tables.finish(gone.select("row"))
+    small = gone.count() * 16 <= BROADCAST_BYTES
+    return docs.join(F.broadcast(gone) if small else gone, "row", "left_anti").select(*COLUMNS)
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents without any letter, whose language is ``und``.
 
-    Rows that repeat an id go only if all rows of that id have none.  Where no
-    language can be learnt, as no text is labelled, the letters alone decide.
+    Where no language can be learnt, as no text is labelled, the letters alone decide.
     """
     docs = _documents(docs)
     parser = langid.train(docs)
-    with_letters = langid.identify(docs, parser=parser).filter("lang_pred <> 'und'") if parser.langs else docs.filter(F.col("text").rlike(r"[A-Za-z\x{80}-\x{10FFFF}]"))
-    named = with_letters.select("doc_id").distinct()
-    return _with(docs, named, "left_semi")
-
-
-def _keyed(docs: DataFrame) -> DataFrame:
-    """``docs`` with a number ``row`` of each row's own, written so that it stays."""
-    return Tables(docs.sparkSession).save(_documents(docs).withColumn("row", F.monotonically_increasing_id()))
+    if not parser.langs:
+        return docs.filter(F.col("text").rlike(r"\p{L}"))
+    named = langid.identify(docs, parser=parser, carry=COLUMNS).filter("lang_pred <> 'und'")
+    return named.select(*(F.col(f"carried_{c}").alias(c) for c in COLUMNS))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps one row of each component, that with the smallest id, null ids last; ids alone link nothing."""
-    docs = _keyed(docs)
-    found = near_dup.near_duplicates(docs, "row").select("row", "component_id").join(docs.select("row", "doc_id"), "row")
-    kept = found.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("least")).select(F.col("least.row").alias("row"))
-    return docs.join(kept, "row", "left_semi").select(*COLUMNS)
+    docs, tables = _keyed(docs), Tables(spark)
+    found = near_dup.near_duplicates(docs, "row").select("row", "component_id")
+    several = found.filter("row <> component_id").select("component_id").distinct()
+    met = tables.save(found.join(several, "component_id", "left_semi").join(docs.select("row", "doc_id"), "row"))
+    least = met.groupBy("component_id").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("least"))
+    gone = met.join(least.select("component_id", F.col("least.row").alias("kept")), "component_id").filter("row <> kept")
+    return _without(docs, gone, tables)
 
 
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents that hold a passage of the benchmark; rows that share an id, or have none, are judged each for itself."""
     docs = _keyed(docs)
     benchmark = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
-    leaks = decontaminate.find_leaks(docs, benchmark, "row").filter("contaminated").select("row")
-    return docs.join(leaks, "row", "left_anti").select(*COLUMNS)
+    return _without(docs, decontaminate.find_leaks(docs, benchmark, "row").filter("contaminated"), Tables(spark))
 
 
 def without_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -70,18 +85,10 @@ def without_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents that the mix takes, with ``size``, ``target`` of their source, and ``taken``, the words it takes of them.
 
-    Rows that share an id, or have none, each have figures of their own; those
-    of equal size in sources of equal size may swap them.
+    Rows that share an id, or have none, each have figures of their own; equal ones may swap them.
     """
     docs = _keyed(docs)
-    sized = docs.select("row", "doc_id", "source", fair_mix.word_count(F.col("text")).alias("size"), F.xxhash64("source", "text").alias("mark"))
-    totals = sized.groupBy(F.col("source").alias("of")).agg(F.sum("size").alias("source_size"))
-    same = ("doc_id", "size", "source_size")
-    sized = sized.join(totals, F.col("source").eqNullSafe(F.col("of"))).filter("size > 0").withColumn("place", F.row_number().over(Window.partitionBy(*same).orderBy("mark")))
-    figures = fair_mix.mix(docs).filter("size > 0").withColumn("place", F.row_number().over(Window.partitionBy(*same).orderBy("target", "taken")))
-    figures = figures.filter("taken > 0").select(F.col("doc_id").alias("mixed_id"), *same[1:], "place", "target", "taken")
-    found = sized.join(figures, [sized.doc_id.eqNullSafe(figures.mixed_id), *(sized[c] == figures[c] for c in (*same[1:], "place"))])
-    found = found.select("row", sized["size"], sized["source_size"], "target", "taken")
+    found = fair_mix.mix(docs, carry=("row",)).filter("taken > 0").select("row", "size", "source_size", "target", "taken")
     return docs.join(found, "row").select(*COLUMNS, "size", "source_size", "target", "taken")
 
 
