@@ -85,6 +85,9 @@ def lower(df: DataFrame, lv: Levels, combine: bool = False) -> DataFrame:
     top = _top(df, lv, every)
     if top is not None:
         return top
+    apart = _apart(df, lv, combine)
+    if apart is not None:
+        return apart
     names = _Names()
     if "row" in levels:
         frame, marks = _row_frame(df, lv, every, names)
@@ -92,14 +95,62 @@ def lower(df: DataFrame, lv: Levels, combine: bool = False) -> DataFrame:
         frame, marks = _seg_frame(df, lv, every, names, levels, combine)
     else:
         aggs = [agg_column(c.fn, names.value(c)).alias(names.name(c)) for c in every] or [F.count(F.lit(1)).alias("__rows")]
-        frame, marks = exchanged(df, lv, False).groupBy(*lv.part).agg(*aggs), {}
+        # Small groups are not worth combining before the exchange.
+        frame, marks = exchanged(df, lv, not combine and small_groups(df, lv.part)).groupBy(*lv.part).agg(*aggs), {}
     return _emit(frame, lv, names, marks)
 
 
+def _apart(df: DataFrame, lv: Levels, combine: bool) -> DataFrame | None:
+    """A union of row branches that need nothing of the group, which are filters, with the other branches, which keep map-side combining."""
+    plain = [b for b in lv.branches if b.level == "row" and not any(cells(e) for e in _exprs(b))]
+    rest = [b for b in lv.branches if b not in plain]
+    if not plain or not rest or any(b.level == "row" for b in rest):
+        return None
+    grouped = lower(df, Levels(lv.part, lv.by, tuple(rest), lv.out), combine)
+    rows = df.select(*sorted({c for b in plain for e in _exprs(b) for c in columns(e)}))
+    guards = [b.guard for b in plain]
+    if TRUE not in guards:
+        rows = rows.filter(to_column(any_of(guards)))
+    return grouped.union(_emit(rows, Levels(lv.part, (), tuple(plain), lv.out), _Names(), {}))
+
+
+def _distinct_values(c: Cell, lv: Levels) -> tuple[Column, Column | None] | None:
+    """A count of segments by one column as the size of a set, where the segments are all that have a row."""
+    if c.fn != "count" or c.over != "seg" or len(lv.by) != 1:
+        return None
+    (name,) = lv.by
+    if c.src is not None and c.src != Expr("col", (name,)):
+        return None
+    there = [p for p in conjuncts(c.where)]
+    rows = TRUE
+    for p in there:
+        inner = p.args[0].args[0] if p.op == ">" and p.args[0].op == "cell" and p.args[1] == Expr("lit", (0,)) else None
+        if inner is None or inner.fn != "count" or inner.src is not None or inner.over != "row" or inner.level != "seg" or cells(inner.where):
+            return None
+        rows = all_of([*conjuncts(rows), *conjuncts(inner.where)])
+    value = F.col(name) if rows == TRUE else F.when(to_column(rows), F.col(name))
+    # A set has no NULL; without a source, a segment of NULL counts too.
+    extra = None if c.src is not None else F.max(F.when(F.col(name).isNull() & (to_column(rows) if rows != TRUE else F.lit(True)), 1).otherwise(0))
+    return (F.collect_set(value), extra)
+
+
 def _row_frame(df: DataFrame, lv: Levels, every: list[Cell], names: _Names):
     """Rows with the cells of their segment and group, by windows on one hash layout."""
     frame = exchanged(df, lv, True)
     group, marks = Window.partitionBy(*lv.part), {}
+    if not any(b.level == "seg" for b in lv.branches):
+        sets = {c: v for c in every if (v := _distinct_values(c, lv)) is not None}
+        inner = {d for c in sets for d in cells(c.where)}
+        every = [c for c in every if c not in sets and c not in inner] if sets else every
+        if sets and not any(c.level == "seg" or c.over == "seg" for c in every):
+            # One window for all: sets are bounded by the distinct values of the group.
+            totals = {names.name(c): agg_column(c.fn, names.value(c)).over(group) for c in every}
+            totals |= {names.name(c): (F.size(n.over(group)) if x is None else F.size(n.over(group)) + x.over(group)).cast("long") for c, (n, x) in sets.items()}
+            if any(b.level == "group" for b in lv.branches):
+                totals["__lead"] = F.row_number().over(group.orderBy(F.lit(1))) == 1
+                marks["group"] = F.col("__lead")
+            return frame.withColumns(totals), marks
+        every = list(dict.fromkeys(c for b in lv.branches for e in _exprs(b) for c in cells(e)))
     seg_cells = [c for c in every if c.level == "seg"]
     if seg_cells or any(c.over == "seg" for c in every):
         seg = Window.partitionBy(*lv.part, *lv.by)
@@ -159,9 +210,11 @@ def _emit(frame: DataFrame, lv: Levels, names: _Names, marks: dict[str, Column])
     types = _common_types(frame, lv, names)
     rows = []
     for b in lv.branches:
-        g, row = guard(b), F.struct(*(names.column(e).cast(types[o]).alias(o) for o, e in b.items))
-        rows.append(row if g is None else F.when(g, row))
-    return frame.select(F.inline(F.filter(F.array(*rows), lambda x: x.isNotNull())))
+        g = guard(b)
+        there = F.lit(True) if g is None else F.coalesce(g, F.lit(False))
+        rows.append(F.struct(there.alias("__there"), *(names.column(e).cast(types[o]).alias(o) for o, e in b.items)))
+    # A filter after the rows are made stays within generated code, unlike one of the array.
+    return frame.select(F.inline(F.array(*rows))).filter("__there").drop("__there")
 
 
 def _common_types(frame: DataFrame, lv: Levels, names: _Names) -> dict[str, str]:
@@ -173,6 +226,16 @@ def _common_types(frame: DataFrame, lv: Levels, names: _Names) -> dict[str, str]
     return dict(union.dtypes)
 
 
+#: Rows that are looked at to learn how large groups are, and rows a group from which combining before an exchange pays.
+SAMPLE_ROWS, WORTH = 20_000, 4
+
+
+def small_groups(df: DataFrame, part: tuple[str, ...]) -> bool:
+    """Whether a group has few rows among the first ``SAMPLE_ROWS``; only the choice of a plan depends on it."""
+    rows, groups = df.select(*part).limit(SAMPLE_ROWS).agg(F.count("*"), F.approx_count_distinct(F.struct(*part))).first()
+    return rows < WORTH * groups
+
+
 def _top(df: DataFrame, lv: Levels, every: list[Cell]) -> DataFrame | None:
     """Rows at the extreme value of a column: a rank filter, which prunes on both sides of the exchange."""
     if len(lv.branches) != 1 or lv.branches[0].level != "row":
@@ -190,8 +253,13 @@ def _top(df: DataFrame, lv: Levels, every: list[Cell]) -> DataFrame | None:
         return None
     name = c.src.args[0]
     rows = df.select(*needed(lv)).filter(to_column(all_of([*conjuncts(c.where), ~c.src.is_null()])))
-    order = F.col(name).desc() if c.fn == "max" else F.col(name).asc()
-    ranked = rows.withColumn("__rank", F.rank().over(Window.partitionBy(*lv.part).orderBy(order))).filter("__rank = 1")
+    if small_groups(df, lv.part):
+        # A rank filter would sort all rows before the exchange and drop few of them.
+        best = agg_column(c.fn, F.col(name)).over(Window.partitionBy(*lv.part))
+        ranked = rows.withColumn("__best", best).filter(F.col(name) == F.col("__best"))
+    else:
+        order = F.col(name).desc() if c.fn == "max" else F.col(name).asc()
+        ranked = rows.withColumn("__rank", F.rank().over(Window.partitionBy(*lv.part).orderBy(order))).filter("__rank = 1")
     others = [p for p in rest if p not in conjuncts(c.where)]
     kept = ranked.filter(to_column(all_of(others))) if others else ranked
     return kept.select(*(to_column(e).alias(o) for o, e in b.items))
