@@ -47,18 +47,29 @@ class Spool:
         yield from self.held
 
 
-def prepare(df: DataFrame, p: Program) -> DataFrame:
+def prepare(df: DataFrame, p: Program, read: set[str] | None = None) -> DataFrame:
     order = [F.col(c) for c in p.part] + [F.col(c).asc() if d == "asc" else F.col(c).desc() for c, d in p.sort]
-    return df.select(*sorted(p.reads)).repartition(*p.part).sortWithinPartitions(*order)
+    return df.select(*sorted(read or p.reads)).repartition(*p.part).sortWithinPartitions(*order)
 
 
-def run(df: DataFrame, p: Program, schema: StructType) -> DataFrame:
-    """The program's output with the given schema; Exchange, Sort and MapInArrow lie directly on each other."""
+def run(df: DataFrame, p: Program | list[Program], schema: StructType) -> DataFrame:
+    """The output of a program, or of several one after another over each group, with the given schema.
+
+    Exchange, Sort and MapInArrow lie directly on each other; several programs share them, and the sort order that all of theirs are prefixes of.
+    """
+    programs = p if isinstance(p, list) else [p]
+    p = max(programs, key=lambda x: len(x.sort))
     arrow = to_arrow_schema(schema)
-    two = p.loops > 1
+    two = len(programs) > 1 or p.loops > 1
+    read = set().union(*(x.reads for x in programs))
 
     def step(batches):
-        operate = compiled(p)
+        operators = [compiled(x) for x in programs]
+
+        def operate(rows):
+            for f in operators:
+                yield from f(rows)
+
         out: list[tuple] = []
 
         def table() -> pa.RecordBatch:
@@ -77,4 +88,4 @@ def run(df: DataFrame, p: Program, schema: StructType) -> DataFrame:
         if out:
             yield table()
 
-    return prepare(df, p).mapInArrow(step, schema)
+    return prepare(df, p, read).mapInArrow(step, schema)

@@ -81,6 +81,8 @@ def _part(w: workloads.Workload) -> tuple[str, ...]:
 
 
 FLAGS = ("w1", "w15", "w16", "w21")
+#: Programs with cells that the search finds by itself.
+SEARCHED = ("w2", "w3", "w4", "w5", "w6", "w7", "w8", "w9", "w10", "w11", "w13", "w14", "w17", "w18", "w19", "w22")
 FOLDS = ("w1", "w15", "w16", "w21")
 COMBINED = ("w2", "w3", "w4", "w6", "w8", "w9", "w13", "w17")
 
@@ -96,6 +98,8 @@ def queries() -> dict[str, Query]:
     q["w1f"] = given(w["w1f"], last_view_within(3 * 86_400_000_000))
     for n in FLAGS:
         q[f"{n}_window"] = optimised(w[n], "window", True)
+    for n in SEARCHED:
+        q[f"{n}_search"] = optimised(w[n], "arrow", True)
     for n in FOLDS:
         q[f"{n}_fold"] = optimised(w[n], "fold", True)
     for n in COMBINED:
@@ -121,13 +125,7 @@ def _fused_union(x: workloads.Workload, merged: bool) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         df = x.frame(spark, sf_dir)
         schema = to_spark(x.rel, df).schema
-        if merged:
-            return arrow.run(df, fuse.union_merged(_programs(x)), schema)
-        out = None
-        for p in fuse.union_seq(_programs(x)):
-            one = arrow.run(df, p, schema)
-            out = one if out is None else out.union(one)
-        return out
+        return arrow.run(df, fuse.union_merged(_programs(x)) if merged else fuse.union_seq(_programs(x)), schema)
 
     return run
 
