@@ -52,10 +52,22 @@ def prepare(df: DataFrame, p: Program, read: set[str] | None = None) -> DataFram
     return df.select(*sorted(read or p.reads)).repartition(*p.part).sortWithinPartitions(*order)
 
 
-def run(df: DataFrame, p: Program | list[Program], schema: StructType) -> DataFrame:
+def untied(rows, sort: tuple[tuple[str, str], ...]):
+    """``rows`` as they are; neighbours that tie in the sort order fail."""
+    before = None
+    for r in rows:
+        here = tuple(r[c] for c, _ in sort)
+        if before == here:
+            raise ValueError("rows tie in columns that were declared unique")
+        before = here
+        yield r
+
+
+def run(df: DataFrame, p: Program | list[Program], schema: StructType, unique: bool = False) -> DataFrame:
     """The output of a program, or of several one after another over each group, with the given schema.
 
     Exchange, Sort and MapInArrow lie directly on each other; several programs share them, and the sort order that all of theirs are prefixes of.
+    ``unique``: rows that tie in it fail the query.
     """
     programs = p if isinstance(p, list) else [p]
     p = max(programs, key=lambda x: len(x.sort))
@@ -78,6 +90,7 @@ def run(df: DataFrame, p: Program | list[Program], schema: StructType) -> DataFr
 
         rows = (r for b in batches for r in b.to_pylist())
         for _, g in groupby(rows, key=lambda r: tuple(r[c] for c in p.part)):
+            g = untied(g, p.sort) if unique and p.sort else g
             for t in operate(Spool(g) if two else g):
                 out.append(t)
                 if len(out) >= BATCH:

@@ -51,7 +51,8 @@ def row_filter(p: Program) -> Expr:
     return TRUE if TRUE in parts else any_of(parts)
 
 
-def lower(df: DataFrame, p: Program) -> DataFrame:
+def lower(df: DataFrame, p: Program, unique: bool = False) -> DataFrame:
+    """``unique``: rows of a group that tie in the sort order, which the program was told not to expect, fail the query."""
     if not fits(p):
         raise ValueError("not a flag program")
     cmds = p.passes[0].cmds
@@ -60,6 +61,10 @@ def lower(df: DataFrame, p: Program) -> DataFrame:
     if keep != TRUE:
         rows = rows.filter(to_column(keep))
     order = [F.col(c).asc() if d == "asc" else F.col(c).desc() for c, d in p.sort]
+    if unique and order:
+        here = F.struct(*(F.col(c) for c, _ in p.sort))
+        tied = F.lag(here).over(Window.partitionBy(*p.part).orderBy(*order)).eqNullSafe(here)
+        rows = rows.withColumn("__tied", tied).filter(F.assert_true(~F.col("__tied"), F.lit("rows tie in columns that were declared unique")).isNull())
     earlier = Window.partitionBy(*p.part).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
     changes: dict[int, list[tuple[int, Expr, bool]]] = {i: [] for i in range(p.n_flags)}
     for k, c in enumerate(cmds):

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import re
 import time
 from pathlib import Path
 from statistics import median
@@ -58,32 +59,62 @@ def event_log(path: str) -> dict[str, float]:
     return out
 
 
+def stage_graph(df: DataFrame) -> tuple[dict[int, set[int]], set[int]]:
+    """The stages of the initial plan: for each the stages that it reads, and those that read a table; the result is stage 0.
+
+    Exchanges of equal canonical plans are one stage, as Spark runs them once and reuses them.
+    """
+    plan = df._jdf.queryExecution().executedPlan()
+    plan = plan.initialPlan() if plan.getClass().getSimpleName() == "AdaptiveSparkPlanExec" else plan
+    numbers: dict[str, int] = {}
+    reads: dict[int, set[int]] = {0: set()}
+    scans: set[int] = set()
+
+    def walk(p, stage: int) -> None:
+        kind = p.getClass().getSimpleName()
+        if kind in ("ShuffleExchangeExec", "ReusedExchangeExec", "BroadcastExchangeExec"):
+            key = re.sub(r"plan_id=\d+", "", p.canonicalized().toString())
+            known = key in numbers
+            n = numbers.setdefault(key, len(numbers) + 1)
+            reads[stage].add(n)
+            if known:
+                return
+            reads[n] = set()
+            stage = n
+        children = p.children()
+        if children.size() == 0:
+            scans.add(stage)
+        for k in range(children.size()):
+            walk(children.apply(k), stage)
+
+    walk(plan, 0)
+    return reads, scans
+
+
 def stage_domination(df: DataFrame) -> list[tuple[int, int]]:
-    """For each stage of the initial plan, the number of other stages that it dominates: those that only it, or what it dominates, feeds."""
-    lines = plan_text(df).splitlines()
-    parents: dict[int, int] = {}
-    path: list[tuple[int, int]] = []
-    n = 0
-    for line in lines:
-        depth = len(line) - len(line.lstrip(" :+-*("))
-        while path and path[-1][0] >= depth:
-            path.pop()
-        if "Exchange" in line and "BroadcastExchange" not in line:
-            n += 1
-            parents[n] = path[-1][1] if path else 0
-            path.append((depth, n))
-    feeds: dict[int, list[int]] = {}
-    for child, parent in parents.items():
-        feeds.setdefault(parent, []).append(child)
-
-    def dominated(s: int) -> int:
-        p, out = parents.get(s), 0
-        while p is not None and len(feeds.get(p, [])) == 1:
-            out += 1
-            p = parents.get(p)
-        return out
-
-    return [(s, dominated(s)) for s in sorted(parents)]
+    """For each stage of the initial plan but the last, the number of other stages that it dominates: all they read comes through it."""
+    reads, scans = stage_graph(df)
+
+    def free(without: int) -> set[int]:
+        """Stages that some table reaches around one stage."""
+        found = scans - {without}
+        while True:
+            more = {s for s, r in reads.items() if s != without and r & found} - found
+            if not more:
+                return found
+            found |= more
+
+    return [(s, len(set(reads) - free(s) - {s})) for s in sorted(reads) if s]
+
+
+def population(named: dict[str, DataFrame], least: int = 3) -> list[tuple[str, int, int, bool]]:
+    """For each plan its stages, the most that one of them dominates, and whether that is ``least`` or more."""
+    out = []
+    for n, df in named.items():
+        found = stage_domination(df)
+        most = max((k for _, k in found), default=0)
+        out.append((n, len(found) + 1, most, most >= least))
+    return out
 
 
 def row(name: str, rel: Rel, o: Outcome) -> dict:

@@ -26,3 +26,20 @@ def segments(df: DataFrame, keys: list[str], order: list[Column], starts: Column
     """Numbers runs of rows from 1; ``starts`` is true where a run begins.  It may use ``lag`` over the same window."""
     w = Window.partitionBy(*keys).orderBy(*order)
     return df.withColumn("__start", starts.cast("int")).withColumn(out, F.sum("__start").over(w.rowsBetween(Window.unboundedPreceding, 0)) + F.lit(1)).drop("__start")
+
+
+def by_kinds(df: DataFrame, key: str, number: str, text: str) -> DataFrame:
+    """The same sums and maxima by each of Spark's aggregations, which the kind of their buffers forces.
+
+    A buffer of numbers is hashed; one that holds a string is sorted; a typed
+    one, here a set, is hashed as an object.
+    """
+    value = F.struct(F.col(text).alias("v"))
+    by_hash = df.groupBy(key).agg(F.sum(number).alias("s"), F.max(F.ascii(text)).alias("m")).select(key, "s", F.char("m").alias("m"))
+    by_sort = df.groupBy(key).agg(F.sum(number).alias("s"), F.max(text).alias("m"))
+    by_object = df.groupBy(key).agg(F.sum(number).alias("s"), F.array_max(F.collect_set(value)).alias("m")).select(key, "s", F.col("m.v").alias("m"))
+    out = None
+    for kind, one in (("hash", by_hash), ("object_hash", by_object), ("sort", by_sort)):
+        one = one.select(F.lit(kind).alias("kind"), key, "s", "m")
+        out = one if out is None else out.union(one)
+    return out

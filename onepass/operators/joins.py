@@ -55,3 +55,9 @@ def top_per_key(df: DataFrame, keys: list[str], order: list[Column], k: int) ->
     """Pruned before the exchange as well, by the window group limit."""
     w = Window.partitionBy(*keys).orderBy(*order)
     return df.withColumn("__rn", F.row_number().over(w)).filter(F.col("__rn") <= k).drop("__rn")
+
+
+def lateral_top(outer: DataFrame, inner: DataFrame, key: str, of: str, order: list[Column], k: int) -> DataFrame:
+    """For each row of ``outer`` the first ``k`` rows of ``inner`` with ``of`` equal to its ``key``, by a lateral join."""
+    first = inner.filter(F.col(of) == F.col(key).outer()).orderBy(*order).limit(k)
+    return outer.lateralJoin(first, how="inner")

@@ -4,10 +4,12 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .. import metrics, queries, workloads
+from .. import api, metrics, queries, workloads
 from ..analysis import candidates, groupwise, redundancy, split, taint
+from ..rel.ir import Group, Join, Union, normalize, scan_of
 from ..rel.to_spark import to_spark
 from ..sources.io import local_rows
+from ..synth import cegis, compose
 from ..udo.ir import pretty
 
 
@@ -37,12 +39,43 @@ def split_table(s: SparkSession, d: str) -> DataFrame:
 
 
 def dominance_table(s: SparkSession, d: str) -> DataFrame:
+    """Operators of each query, stages of its plan, and how many of these the most dominating one dominates."""
+
     def rows(n, w):
         c = candidates.operator_counts(w.rel)
-        stages = metrics.stage_domination(to_spark(w.rel, w.frame(s, d)))
-        return [(n, c["group_by"], c["join"], c["union"], len(stages) + 1, max((k for _, k in stages), default=0))]
+        ((_, stages, most, many),) = metrics.population({n: to_spark(w.rel, w.frame(s, d))})
+        return [(n, c["group_by"], c["join"], c["union"], stages, most, many)]
+
+    return _each(s, "w string, group_by int, joins int, unions int, stages int, dominated int, long_tail boolean", rows)
+
+
+def domination_table(s: SparkSession, d: str) -> DataFrame:
+    """For the input of each query, how many of its operators (groupings, joins, unions) that input dominates, and whether one operator can replace them all."""
+
+    def rows(n, w):
+        rel = normalize(w.rel)
+        found = candidates.find(rel)
+        below = candidates.dominated_by(rel, scan_of(rel))
+        return [(n, sum(isinstance(x, (Group, Join, Union)) for x in below), len(found), ",".join(sorted(found[0].part)) if found else "")]
+
+    return _each(s, "w string, dominated int, candidates int, part string", rows)
 
-    return _each(s, "w string, group_by int, joins int, unions int, stages int, dominated int", rows)
+
+def ablation_table(s: SparkSession, d: str) -> DataFrame:
+    """Which analyses the search needs: whether it finds a program with one of them off, within ``ABLATION_S`` seconds."""
+    out = []
+    for n in ABLATED:
+        w = workloads.WORKLOADS[n]
+        (c, *_) = candidates.find(normalize(w.rel))
+        for off in ("none", "split", "taint", "redundancy"):
+            options = api.OptimizeOptions(unique=w.unique, timeout_s=ABLATION_S, bound=queries.QUICK, **({} if off == "none" else {off: False}))
+            if off in ("none", "split") or n in ("w3", "w13"):
+                out.append((n, off, compose.find(c.query, c.part, options, cegis.Stats()) is not None))
+    return local_rows(s, out, "w string, off string, found boolean")
+
+
+#: Unions and joins of more than two parts, and queries with classes of redundant columns; seconds that each search may take.
+ABLATED, ABLATION_S = ("w2", "w4", "w5", "w8", "w9", "w10", "w11", "w3", "w13"), 3
 
 
 def programs(s: SparkSession, d: str) -> DataFrame:
@@ -57,13 +90,110 @@ def measures(s: SparkSession, d: str) -> DataFrame:
     def rows(n, w):
         o = queries.outcome(w)
         m = o.measures()
-        return [(n, o.status, o.via, o.analyses, m["loops"], m["space"], m["sort_columns"], m["loc"], float(o.search_s), o.tried)]
+        return [(n, o.status, o.via, m["loops"], m["space"], m["sort_columns"])]
 
-    return _each(s, "w string, status string, via string, analyses string, loops int, space string, sort_columns int, loc int, search_s double, tried int", rows)
+    return _each(s, "w string, status string, via string, loops int, space string, sort_columns int", rows)
 
 
-QUERIES = {"an_groupwise": groupwise_table, "an_taint": taint_table, "an_redundant": redundant_table, "an_split": split_table, "an_dominance": dominance_table, "opo_explain": programs, "opo_metrics": measures}
+def efforts(s: SparkSession, d: str) -> DataFrame:
+    """What the derivation or search cost, which differs from run to run, and the length of the programs."""
+
+    def rows(n, w):
+        o = queries.outcome(w)
+        return [(n, o.analyses, o.measures()["loc"], float(o.search_s), o.tried, o.counterexamples, o.checked)]
+
+    return _each(s, "w string, analyses string, loc int, search_s double, tried int, counterexamples int, checked int", rows)
+
+
+QUERIES = {
+    "an_groupwise": groupwise_table, "an_taint": taint_table, "an_redundant": redundant_table, "an_split": split_table, "an_dominance": dominance_table, "an_candidates": domination_table,
+    "opo_explain": programs, "opo_metrics": measures, "opo_effort": efforts, "opo_ablation": ablation_table,
+}
+
+
+def _values(text: str, columns: str, types: tuple[str, ...]) -> str:
+    """A table of literal rows, a line each, with fields between bars."""
+    rows = [[x.strip() for x in line.split("|")] for line in text.strip().splitlines()]
+    cells = ["(" + ", ".join("NULL" if x == "-" else f"CAST('{x}' AS {t})" for x, t in zip(r, types)) + ")" for r in rows]
+    return f"SELECT * FROM (VALUES {', '.join(cells)}) t({columns})"
+
+
+# Fixed values, recorded from a run so that a later change shows; the worked examples in the tests are the check of the rules
+# themselves.  Of each workload: the columns that it can be partitioned on, dead columns, flow-through columns, classes of
+# redundant columns, the combiner at the top, its parts.
+ANALYSES = """
+w1 | u | | c | | single | 1
+w2 | rf,sk | ln,ls,ok,sd | | ls,ok,sd;rf,sk | union | 5
+w2a | rf,sk | d,ln,ls,ok,p,sd,t | | ls,ok,sd;rf,sk | single | 1
+w2u | rf,sk | d,ln,ls,ok,sd,t | | ls,ok,sd;rf,sk | union | 2
+w2j | rf,sk | d,ln,ls,ok,sd,t | | ls,ok,sd;rf,sk | join | 2
+w3 | pk,rf | d,ln,ok,p,sd,t | | d,ln,ok,p,sd,t;ls,sk;pk,rf | join | 2
+w3c | pk | d,ln,ls,ok,p,rf,sd,t | | d,ln,ls,ok,p,rf,sd,t | join | 2
+w4 | rf,sk | ln,ok,p,sd,t | | ln,ok,p,sd,t;ls,pk;rf,sk | union | 3
+w5 | u | | | | join | 5
+w6 | rf,sk | d,ln,ls,ok,p,sd,t | | d,ln,ls,ok,p,sd,t;rf,sk | single | 1
+w7 | ck | pr,st | ok | pr,st | single | 1
+w8 | ok | d,ln,ls,p,pk,rf,sd,t | | d,ln,ls,p,pk,rf,sd,t | union | 3
+w9 | pk | ln,ok | | ln,ok | join | 7
+w10 | u | ts | | | union | 8
+w11 | ok | d,ln,pk,sd,sk,t | | d,ln,pk,sd,sk,t | union | 3
+w12 | ck | tp | ok | | single | 1
+w13 | ok | d,ln,p,pk,rf,sd,t | | d,ln,p,pk,rf,sd,t;ls,sk | join | 2
+w14 | u | ts | | | union | 3
+w15 | u | | c | | single | 1
+w16 | u | | c | | single | 1
+w17 | pk | d,ln,ls,ok,q,rf,sd,t | | d,ln,ls,ok,q,rf,sd,t | single | 1
+w18 | ck | | ok,pr,st,tp | ok,pr,st,tp | single | 1
+w19 | rf,sk | ln,ls,ok,p,pk,sd,t | | ln,ls,ok,p,pk,sd,t;rf,sk | join | 2
+w20 | ok | d,ln,ls,pk,sd,t | | d,ln,ls,pk,sd,t | join | 2
+w1f | u | seg,ts | c | seg,ts | single | 1
+w21 | conv_id | | | | single | 1
+w22 | lang,source | | | lang,source | union | 3
+"""
+# Recorded likewise: status, way, loops, space and sort columns of what stands for each workload.
+MEASURES = """
+w1 | optimised | search | 1 | const 2 | 1
+w2 | optimised | deduce | 1 | const 17 | 1
+w2a | optimised | deduce | 1 | const 4 | 1
+w2u | optimised | deduce | 1 | const 6 | 1
+w2j | optimised | deduce | 1 | const 6 | 1
+w3 | optimised | deduce | 2 | n + 5 | 2
+w3c | optimised | deduce | 2 | n + 4 | 1
+w4 | optimised | deduce | 1 | const 9 | 2
+w5 | optimised | deduce | 1 | const 11 | 1
+w6 | optimised | deduce | 1 | const 5 | 1
+w7 | optimised | deduce | 2 | n + 3 | 0
+w8 | optimised | deduce | 1 | const 8 | 1
+w9 | optimised | deduce | 1 | const 15 | 1
+w10 | optimised | deduce | 1 | const 14 | 0
+w11 | optimised | deduce | 1 | const 6 | 0
+w12 | optimised | deduce | 2 | n + 4 | 1
+w13 | optimised | deduce | 2 | n + 4 | 2
+w14 | optimised | deduce | 1 | const 2 | 0
+w15 | optimised | deduce | 2 | n + 3 | 0
+w16 | optimised | deduce | 2 | n + 3 | 0
+w17 | optimised | deduce | 2 | n + 3 | 1
+w18 | optimised | deduce | 2 | n + 2 | 0
+w19 | optimised | deduce | 1 | const 4 | 0
+w20 | fallback | | - | - | -
+w1f | fallback | | - | - | -
+w21 | optimised | search | 1 | const 2 | 1
+w22 | optimised | deduce | 1 | const 7 | 0
+"""
+_FIELDS = [[x.strip() for x in line.split("|")] for line in ANALYSES.strip().splitlines()]
+
+
+def _picked(*at: int) -> str:
+    return "\n".join(" | ".join(r[k] for k in at) for r in _FIELDS)
+
+
+_FOUND = "\n".join(f"{n} | {off} | {'false' if off == 'split' and n not in ('w3', 'w13') else 'true'}" for n in ABLATED for off in ("none", "split", "taint", "redundancy") if off in ("none", "split") or n in ("w3", "w13"))
 #: Results that must come out so, as literal values.
 ORACLES = {
-    "an_split": "SELECT * FROM (VALUES " + ", ".join(f"('{n}', '{split.nary(w.rel).kind}', {len(split.nary(w.rel).parts)})" for n, w in workloads.WORKLOADS.items()) + ") t(w, kind, parts)",
+    "an_groupwise": _values(_picked(0, 1), "w, part", ("VARCHAR",) * 2),
+    "an_taint": _values(_picked(0, 2, 3), "w, dead, flow_through", ("VARCHAR",) * 3),
+    "an_redundant": _values(_picked(0, 4), "w, classes", ("VARCHAR",) * 2),
+    "an_split": _values(_picked(0, 5, 6), "w, kind, parts", ("VARCHAR", "VARCHAR", "INTEGER")),
+    "opo_metrics": _values(MEASURES, "w, status, via, loops, space, sort_columns", ("VARCHAR", "VARCHAR", "VARCHAR", "INTEGER", "VARCHAR", "INTEGER")),
+    "opo_ablation": _values(_FOUND, "w, off, found", ("VARCHAR", "VARCHAR", "BOOLEAN")),
 }

@@ -38,7 +38,7 @@ def outcome(w: workloads.Workload, prefer_search: bool = False) -> api.Outcome:
 def optimised(w: workloads.Workload, backend: str = "auto", prefer_search: bool = False, combine: bool = False) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         o, df = outcome(w, prefer_search), w.frame(spark, sf_dir)
-        return api.lower(o, df, w.rel, backend, combine) if o.status == "optimised" else to_spark(w.rel, df)
+        return api.lower(o, df, w.rel, backend, combine, w.unique) if o.status == "optimised" else to_spark(w.rel, df)
 
     return run
 

@@ -213,7 +213,7 @@ def transform(rel: Rel, change) -> Rel:
 
 
 def normalize(rel: Rel) -> Rel:
-    """Filters directly above an inner join become part of it; equalities across its sides become equi conjuncts."""
+    """Filters directly above an inner join become part of it; equalities across its sides become equi conjuncts, conditions on one side go below; a distinct of distinct rows goes."""
 
     def merge(n: Rel) -> Rel:
         if isinstance(n, Where) and isinstance(n.child, Join) and n.child.how == "inner":
@@ -229,12 +229,30 @@ def normalize(rel: Rel) -> Rel:
                     on.append((b.args[0], a.args[0]))
                 else:
                     rest.append(p)
-            return Join(j.left, j.right, tuple(dict.fromkeys(on)), all_of(rest), "inner")
+            sides = [j.left, j.right]
+            for p in list(rest):
+                k = next((k for k in (0, 1) if columns(p) and columns(p) <= set(sides[k].cols)), None)
+                if k is not None:
+                    sides[k] = Where(sides[k], p)
+                    rest.remove(p)
+            return Join(*sides, tuple(dict.fromkeys(on)), all_of(rest), "inner")
+        if isinstance(n, Group) and not n.aggs and _is_key(n.child, set(n.keys)):
+            # Rows that are distinct already.
+            return Project(n.child, tuple((k, col(k)) for k in n.keys))
         return n
 
     return transform(rel, merge)
 
 
+def _is_key(rel: Rel, names: set[str]) -> bool:
+    """Whether no two rows agree on ``names``: they hold the keys of a grouping that filters and renamings have left."""
+    if isinstance(rel, Where):
+        return _is_key(rel.child, names)
+    if isinstance(rel, Project):
+        return _is_key(rel.child, {e.args[0] for o, e in rel.items if o in names and e.op == "col"})
+    return isinstance(rel, Group) and set(rel.keys) <= names
+
+
 def tagged_union(inputs: dict[str, Rel], keys: list[str]) -> Rel:
     """Several inputs as one: padded to a common schema, with a column ``source_tag``; group operators on ``keys`` then see all of them."""
     names = list(dict.fromkeys([*keys, *(c for r in inputs.values() for c in r.cols)]))

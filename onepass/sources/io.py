@@ -53,8 +53,18 @@ def read_stream(spark: SparkSession, path: str, schema: StructType, files_a_trig
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_a_trigger).parquet(path)
 
 
-def rate_stream(spark: SparkSession, rows_a_second: int = 10) -> DataFrame:
-    return spark.readStream.format("rate").option("rowsPerSecond", rows_a_second).load()
+def rate_stream(spark: SparkSession, rows_a_batch: int = 10, partitions: int = 1) -> DataFrame:
+    """``(timestamp, value)``, so many rows a micro-batch, counted from 0."""
+    return spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows_a_batch).option("numPartitions", partitions).load()
+
+
+def memory(spark: SparkSession, df: DataFrame, mode: str = "append") -> DataFrame:
+    """Runs a stream over all that is there into a table in memory; for results of a proven small size."""
+    import uuid
+
+    name = f"onepass_{uuid.uuid4().hex}"
+    df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).option("checkpointLocation", scratch(spark, f"{name}-marks")).start().awaitTermination()
+    return spark.table(name)
 
 
 def run(df: DataFrame) -> None:

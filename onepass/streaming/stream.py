@@ -18,8 +18,12 @@ from ..udo.ir import Emit, Guarded, Machine, Pass, Program, SetFlag, flag, order
 SLICES = 4
 
 
-def replay(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The events as a stream of files in order of time, one for each of ``SLICES`` spans: a copy is written first."""
+def replay(spark: SparkSession, sf_dir: str, late: bool = False, flush: bool = False) -> DataFrame:
+    """The events as a stream of files in order of time, one for each of ``SLICES`` spans: a copy is written first.
+
+    ``late``: then the first span once more, long behind the watermark.
+    ``flush``: at last two single rows of user -1, far ahead, which move the watermark past all others.
+    """
     e = io.read(spark, sf_dir, "events").select(F.col("user_id").alias("u"), F.col("ts").cast("timestamp").alias("ts"), F.col("event_type").alias("ty"), F.round(F.col("value") * 100).cast("bigint").alias("c"))
     path = io.scratch(spark, "events-slices")
     lo, hi = e.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts"))).first()
@@ -27,9 +31,31 @@ def replay(spark: SparkSession, sf_dir: str) -> DataFrame:
     for k in range(SLICES):  # one after another, as a file source reads in order of modification
         span = (F.unix_micros("ts") - F.lit(lo or 0)) / step
         e.filter(F.floor(span) == k).coalesce(1).write.mode("append").parquet(path)
+    if late:
+        e.filter(F.floor((F.unix_micros("ts") - F.lit(lo or 0)) / step) == 0).coalesce(1).write.mode("append").parquet(path)
+    for days in (100, 200) if flush else ():
+        ahead = F.timestamp_micros(F.lit((hi or 0) + days * 86_400_000_000))
+        spark.range(1).select(F.lit(-1).cast("bigint").alias("u"), ahead.alias("ts"), F.lit("flush").alias("ty"), F.lit(0).cast("bigint").alias("c")).coalesce(1).write.mode("append").parquet(path)
     return io.read_stream(spark, path, e.schema)
 
 
+def first_rows(spark: SparkSession, df: DataFrame, n: int) -> DataFrame:
+    """The first ``n`` rows by ``value`` of a source that never ends, a micro-batch for each start of the stream."""
+    name = f"s{uuid.uuid4().hex}"
+    out, marks = io.scratch(spark, name), io.scratch(spark, f"{name}-marks")
+
+    def keep(batch: DataFrame, k: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/batch={k}")
+
+    def there() -> int:
+        return spark.read.option("recursiveFileLookup", True).schema("value long").parquet(out).count()
+
+    spark.createDataFrame([], "value long").write.parquet(f"{out}/batch=none")
+    while there() < n:
+        df.select("value").writeStream.foreachBatch(keep).option("checkpointLocation", marks).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.option("recursiveFileLookup", True).schema("value long").parquet(out).filter(F.col("value") < n)
+
+
 def finish(spark: SparkSession, df: DataFrame, mode: str = "append") -> DataFrame:
     """Runs a stream over all that is there and returns its output as a table of the shared folder."""
     name = f"s{uuid.uuid4().hex}"
@@ -63,9 +89,9 @@ def sliding(s: SparkSession, d: str) -> DataFrame:
 
 
 def sessions(s: SparkSession, d: str) -> DataFrame:
-    """Closed sessions only: what the watermark has not passed is not said."""
-    g = replay(s, d).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "12 hours"), "u").agg(F.count("*").alias("n"))
-    return finish(s, g.select("u", "n")).drop("__batch")
+    """All sessions, as the last rows move the watermark past them."""
+    g = replay(s, d, flush=True).withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "12 hours"), "u").agg(F.count("*").alias("n"))
+    return finish(s, g.select("u", "n")).filter("u >= 0").drop("__batch")
 
 
 def dedup(s: SparkSession, d: str) -> DataFrame:
@@ -75,8 +101,8 @@ def dedup(s: SparkSession, d: str) -> DataFrame:
 
 def late(s: SparkSession, d: str) -> DataFrame:
     """Rows far behind the watermark are dropped by the aggregate; counts by day of what was in time."""
-    g = replay(s, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n"))
-    return finish(s, g.select(F.unix_micros("window.start").alias("w"), "n")).drop("__batch")
+    g = replay(s, d, late=True, flush=True).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("n"), F.max("u").alias("u"))
+    return finish(s, g.select(F.unix_micros("window.start").alias("w"), "n", "u")).filter("u >= 0").drop("__batch", "u")
 
 
 def static_join(s: SparkSession, d: str) -> DataFrame:
@@ -131,18 +157,17 @@ def run_operator(df: DataFrame, p: Program, time: str, schema: str, delay: str =
 
 
 def stateful(s: SparkSession, d: str) -> DataFrame:
-    rows = replay(s, d)
-    # A last row far ahead moves the watermark past all others.
+    rows = replay(s, d, flush=True)
     return finish(s, run_operator(rows, first_after("view", "purchase"), "ts", "u long, c long")).drop("__batch")
 
 
 ENTRIES = [
     ("st_tumbling", tumbling, "SELECT (epoch_us(ts) // 604800000000) * 604800000000 AS w, ty, count(*) AS n, CAST(sum(c) AS BIGINT) AS s FROM ev GROUP BY 1, 2"),
     ("st_sliding", sliding, "SELECT w, count(*) AS n FROM (SELECT unnest([epoch_us(ts) // 86400000000, epoch_us(ts) // 86400000000 - 1]) * 86400000000 AS w FROM ev) GROUP BY w"),
-    ("st_session", sessions, None),
-    ("st_watermark_late", late, None),
+    ("st_session", sessions, "SELECT u, count(*) AS n FROM (SELECT u, sum(g) OVER (PARTITION BY u ORDER BY ts) AS k FROM (SELECT u, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY u ORDER BY ts) > INTERVAL 12 HOUR THEN 1 ELSE 0 END AS g FROM ev)) GROUP BY u, k"),
+    ("st_watermark_late", late, "SELECT epoch_us(date_trunc('day', ts)) AS w, count(*) AS n FROM ev GROUP BY 1"),
     ("st_dedup", dedup, "SELECT u, c FROM ev"),
     ("st_stream_static_join", static_join, "SELECT u, c, c_mktsegment FROM ev JOIN customer ON u = c_custkey"),
     ("st_stream_stream_join", stream_join, "SELECT b.u, epoch_us(a.ts) AS v, epoch_us(b.ts) AS p FROM ev a JOIN ev b ON a.u = b.u AND a.ty = 'view' AND b.ty = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 DAY"),
-    ("st_stateful_opo", stateful, None),
+    ("st_stateful_opo", stateful, "SELECT u, c FROM ev e WHERE ty = 'purchase' AND EXISTS (SELECT 1 FROM ev v WHERE v.u = e.u AND v.ty = 'view' AND v.ts < e.ts AND NOT EXISTS (SELECT 1 FROM ev p WHERE p.u = e.u AND p.ty = 'purchase' AND p.ts > v.ts AND p.ts < e.ts))"),
 ]

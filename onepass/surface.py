@@ -11,6 +11,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .operators import aggregates, joins
+from .rel.expr import col
+from .rel.ir import Scan, tagged_union
+from .rel.to_spark import to_spark
 from .sources import io
 from .streaming import stream
 from .workloads import VIEWS_SQL, ev, li, orders
@@ -64,10 +67,37 @@ for _f in ("csv", "json", "orc"):
     entry(f"scan_{_f}", "SELECT o_orderkey, o_custkey, o_orderstatus, o_orderpriority FROM orders")(_copied(_f))
 
 
-@entry("scan_view", "SELECT n_name, count(*) AS n FROM nation JOIN customer ON c_nationkey = n_nationkey GROUP BY 1")
+_every_table = " UNION ALL ".join(f"SELECT '{t}' AS t, count(*) AS n FROM {t}" for t in io.TABLES)
+
+
+@entry("scan_view", _every_table)
 def _scan_view(s, d):
-    io.register(s, d, ["nation", "customer"])
-    return s.sql("SELECT n_name, count(*) AS n FROM nation JOIN customer ON c_nationkey = n_nationkey GROUP BY 1")
+    io.register(s, d)
+    return s.sql(_every_table)
+
+
+def _event_files(s, d, n):
+    """The events as a stream of ``n`` files, which a file source needs in a folder."""
+    e = io.read(s, d, "events", ["event_id", "user_id", "event_type"])
+    path = io.scratch(s, "events")
+    io.write(e.repartition(n), path)
+    return io.read_stream(s, path, e.schema)
+
+
+@entry("stream_files", "SELECT event_id, user_id, event_type FROM events")
+def _stream_files(s, d):
+    return stream.finish(s, _event_files(s, d, 4)).drop("__batch")
+
+
+@entry("stream_rate", "SELECT CAST(range AS BIGINT) AS value FROM range(40)")
+def _stream_rate(s, d):
+    """Rows of the rate source, which counts from 0: as many micro-batches as give the first 40 values."""
+    return stream.first_rows(s, io.rate_stream(s, 20, 2), 40)
+
+
+@entry("sink_memory", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+def _sink_memory(s, d):
+    return io.memory(s, _event_files(s, d, 2).groupBy("event_type").agg(F.count("*").alias("n")), "complete")
 
 
 def _bucketed(s, d, table):
@@ -172,7 +202,7 @@ _entry_timed("join_interval", f"SELECT b.u, b.us, a.us AS lo FROM b JOIN a ON a.
 _entry_timed("join_asof_backward", "SELECT b.u, b.us, a.c AS c_asof FROM b ASOF LEFT JOIN a ON b.u = a.u AND b.us >= a.us")(lambda s, d: joins.asof(_timed(s, d, "purchase").select("u", "us"), _timed(s, d, "view"), "u", "us", "c"))
 _entry_timed("join_asof_forward", "SELECT b.u, b.us, a.c AS c_asof FROM b ASOF LEFT JOIN a ON b.u = a.u AND b.us <= a.us")(lambda s, d: joins.asof(_timed(s, d, "purchase").select("u", "us"), _timed(s, d, "view"), "u", "us", "c", "forward"))
 _entry_timed("join_asof_tolerance", f"SELECT b.u, b.us, CASE WHEN b.us - a.us <= {_DAY} THEN a.c END AS c_asof FROM b ASOF LEFT JOIN a ON b.u = a.u AND b.us >= a.us")(lambda s, d: joins.asof(_timed(s, d, "purchase").select("u", "us"), _timed(s, d, "view"), "u", "us", "c", tolerance=_DAY))
-_joined("join_lateral_topk", lambda o, c: joins.top_per_key(o.join(c, F.expr(_on)), ["ck"], [F.col("tp").desc(), F.col("ok")], 2).select("ck", "ok", "tp"), "SELECT ck, ok, tp FROM customer, LATERAL (SELECT * FROM o WHERE ck = c_custkey ORDER BY tp DESC, ok LIMIT 2)")
+_joined("join_lateral_topk", lambda o, c: joins.lateral_top(c, o, "c_custkey", "ck", [F.col("tp").desc(), F.col("ok")], 2).select("ck", "ok", "tp"), "SELECT ck, ok, tp FROM customer, LATERAL (SELECT * FROM o WHERE ck = c_custkey ORDER BY tp DESC, ok LIMIT 2)")
 
 # Aggregation.
 for _n, _e, _q in (
@@ -210,7 +240,7 @@ _two_sql = "SELECT sk, count(*) AS n, max(m) AS top FROM (SELECT sk, pk, CAST(su
 _simple("agg_partial_final", li, lambda x: aggregates.two_level(x, combine=True, **_two()), _two_sql)
 _simple("agg_two_level_same_shuffle", li, lambda x: aggregates.two_level(x, **_two()), _two_sql)
 _simple("agg_salted", li, lambda x: aggregates.salted_sum(x, "rf", "q"), "SELECT rf, CAST(sum(q) AS BIGINT) AS sum_q FROM li GROUP BY rf")
-_simple("agg_hash_vs_sort", li, lambda x: x.groupBy("sk").agg(F.sum("q").alias("s"), F.max("rf").alias("m")), "SELECT sk, CAST(sum(q) AS BIGINT) AS s, max(rf) AS m FROM li GROUP BY sk")
+_simple("agg_hash_vs_sort", li, lambda x: aggregates.by_kinds(x, "sk", "q", "rf"), "SELECT k.kind, sk, s, m FROM (SELECT sk, CAST(sum(q) AS BIGINT) AS s, max(rf) AS m FROM li GROUP BY sk), (VALUES ('hash'), ('object_hash'), ('sort')) k(kind)")
 for _n, _q in (("cube", "CUBE (rf, ls)"), ("rollup", "ROLLUP (rf, ls)"), ("sets", "GROUPING SETS ((rf), (ls))")):
     _simple(f"group_{_n}", li, lambda x, n=_n: (x.cube("rf", "ls") if n == "cube" else x.rollup("rf", "ls") if n == "rollup" else x.groupingSets([["rf"], ["ls"]], "rf", "ls")).agg(F.sum("q").alias("s")), f"SELECT rf, ls, CAST(sum(q) AS BIGINT) AS s FROM li GROUP BY {_q}")
 _simple("grouping_id", li, lambda x: x.cube("rf", "ls").agg(F.grouping_id().alias("g"), F.count("*").alias("n")), "SELECT rf, ls, grouping(rf, ls) AS g, count(*) AS n FROM li GROUP BY CUBE (rf, ls)")
@@ -281,6 +311,19 @@ _simple("set_union_distinct", ev, lambda x: _of(x, "view").union(_of(x, "error")
 _simple("set_union_by_name", ev, lambda x: x.filter("ty = 'view'").select("u", "c").unionByName(x.filter("ty = 'error'").select("c", "u")), "SELECT u, c FROM ev WHERE ty IN ('view', 'error')")
 _simple("set_bag_equal", ev, lambda x: x.select("u").exceptAll(x.select("u")).agg(F.count("*").alias("missing")), "SELECT count(*) AS missing FROM (SELECT u FROM ev EXCEPT ALL SELECT u FROM ev)")
 
+def _tagged(x: DataFrame) -> DataFrame:
+    """Two inputs as one, padded to a common schema."""
+    a = x.filter("ty = 'view'").groupBy("u").agg(F.count("*").alias("views"))
+    b = x.filter("ty = 'purchase'").groupBy("u").agg(F.sum("c").alias("spent"))
+    rel = tagged_union({"v": Scan("a", ("u", "views")), "p": Scan("b", ("u", "spent"))}, ["u"])
+    return to_spark(rel, {"a": a, "b": b}).select("source_tag", "u", F.col("views").cast("bigint").alias("views"), F.col("spent").cast("bigint").alias("spent"))
+
+
+def _distinct_union(x: DataFrame) -> DataFrame:
+    e = Scan("ev", ("u", "ts", "ty", "c"))
+    return to_spark(e.where(col("c") > 30000).select("u", "ty").union_distinct(e.where(col("ty").eq("view")).select("u", "ty")), x)
+
+
 # Scalar functions.
 for _n, _e, _q in (
     ("fn_case", lambda: F.concat(F.upper("p_name"), F.lower("p_type")), "upper(p_name) || lower(p_type)"),
@@ -347,6 +390,8 @@ _simple("pivot", ev, lambda x: x.groupBy("u").pivot("ty", ["view", "click"]).agg
 _simple("unpivot", li, lambda x: x.select("ok", "q", "ln").unpivot("ok", ["q", "ln"], "k", "v"), "SELECT ok, 'q' AS k, q AS v FROM li UNION ALL SELECT ok, 'ln', ln FROM li")
 _simple("stack", li, lambda x: x.selectExpr("ok", "stack(2, 'q', q, 'ln', ln) as (k, v)"), "SELECT ok, 'q' AS k, q AS v FROM li UNION ALL SELECT ok, 'ln', ln FROM li")
 _simple("sample_bernoulli", ev, lambda x: x.sample(0.1, seed=7), None)
+_simple("set_tagged_union", ev, lambda x: _tagged(x), "SELECT source_tag, u, views, spent FROM (SELECT 'v' AS source_tag, u, count(*) AS views, CAST(NULL AS BIGINT) AS spent FROM ev WHERE ty = 'view' GROUP BY u UNION ALL SELECT 'p', u, NULL, CAST(sum(c) AS BIGINT) FROM ev WHERE ty = 'purchase' GROUP BY u)")
+_simple("rel_union_distinct", ev, lambda x: _distinct_union(x), "SELECT u, ty FROM ev WHERE c > 30000 UNION SELECT u, ty FROM ev WHERE ty = 'view'")
 _simple("sample_groups", ev, lambda x: x.filter(F.pmod(F.xxhash64("u"), F.lit(10)) < 2), None)
 
 # Functions in Python.
@@ -394,9 +439,11 @@ class _Digits:
             yield (k,)
 
 
-@entry("udtf", "SELECT CAST(range AS INTEGER) AS k FROM range(5)")
+@entry("udtf", "SELECT ok, CAST(unnest(range(ln)) AS INTEGER) AS k FROM li")
 def _udtf(s, d):
-    return F.udtf(_Digits, returnType="k: int")(F.lit(5))
+    s.udtf.register("onepass_digits", F.udtf(_Digits, returnType="k: int"))
+    li(s, d).select("ok", F.col("ln").cast("int").alias("ln")).createOrReplaceTempView("onepass_lines")
+    return s.sql("SELECT ok, k FROM onepass_lines, LATERAL onepass_digits(ln)")
 
 
 # Streams: replayed files, run to their end.

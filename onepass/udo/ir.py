@@ -161,6 +161,10 @@ def source(p: Program, name: str = "operator") -> str:
                 pad += "    "
             for a in c.actions:
                 lines += [pad + x for x in _action(a, p)]
+        if not q.cmds:
+            lines.append("        pass")
+    if not any(isinstance(a, Emit) for q in p.passes for c in q.cmds for a in c.actions):
+        lines.append("    yield from ()")
     return "\n".join(lines)
 
 
