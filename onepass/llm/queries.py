@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from . import decontaminate, fair_mix, langid, lm, matroska, phrases, quality, secrets, warc
 from .near_dup import near_duplicates
+from .store import Tables
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,7 +18,9 @@ def op1_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_matroska(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return matroska.digests(matroska.store(table(spark, sf_dir, "documents")))
+    tables = Tables(spark)
+    # The files are stored, and read back from there.
+    return tables.finish(matroska.digests(tables.save(matroska.store(table(spark, sf_dir, "documents")), codec="zstd")))
 
 
 def op3_repeated_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -26,11 +26,11 @@ class Tables:
         self.root = f"{folder(spark)}/tables-{uuid.uuid4().hex}"
         self.n = 0
 
-    def save(self, df: DataFrame, free: bool = False) -> DataFrame:
+    def save(self, df: DataFrame, free: bool = False, codec: str = "snappy") -> DataFrame:
         """``free``: also lets go of the shuffle files that it took, where these are large."""
         self.n += 1
         path = f"{self.root}/{self.n}"
-        df.write.parquet(path)
+        df.write.option("compression", codec).parquet(path)
         if free:
             self.free()
         return self.spark.read.schema(df.schema).parquet(path)
