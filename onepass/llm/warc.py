@@ -26,6 +26,8 @@ VERSION = b"WARC/1.1"
 MAGIC = b"\x1f\x8b\x08"
 VERSION_LINE = re.compile(rb"(?:^|(?<=\n))WARC/1\.[01]\r\n")
 MEMBER_LIMIT = 1 << 31
+#: Bytes of an archive that are decompressed at a time.
+PIECE = 1 << 14
 ARCHIVE_BYTES = 8 << 20
 
 
@@ -104,20 +106,31 @@ def _record_at(raw: bytes, at: int) -> tuple[dict[str, str], bytes, int]:
     return headers, block, b + 4
 
 
+def _member(raw: bytes, at: int) -> tuple[bytes, int]:
+    """What the member at ``at`` holds, and its end; the archive is read on in pieces, so that its rest is never copied."""
+    z, view, held, size = zlib.decompressobj(31), memoryview(raw), [], 0
+    while not z.eof and at < len(raw):
+        piece = view[at : at + PIECE]
+        held.append(z.decompress(piece))
+        size += len(held[-1])
+        at += len(piece)
+        if size > MEMBER_LIMIT:
+            break
+    if not z.eof:
+        raise ValueError("the member does not end")
+    return b"".join(held), at - len(z.unused_data)
+
+
 def read(raw: bytes) -> Iterator[Record | Gap]:
     """Records and gaps in the order of the file."""
     at = 0
     while at < len(raw):
         try:
             if raw[at : at + 3] == MAGIC:
-                z = zlib.decompressobj(31)
-                inner = z.decompress(raw[at:], MEMBER_LIMIT)
-                if not z.eof:
-                    raise ValueError("the member does not end")
+                inner, stop = _member(raw, at)
                 headers, block, end = _record_at(inner, 0)
                 if end != len(inner):
                     raise ValueError("the member holds more than a record")
-                stop = len(raw) - len(z.unused_data)
             else:
                 headers, block, stop = _record_at(raw, at)
         except (ValueError, zlib.error) as e:
