@@ -1,7 +1,7 @@
 """Quality classifier by attention-based multiple-instance learning.
 
 A document is a bag of passages of ``PASSAGE`` words.  Each passage is encoded
-from measures of its form and wording; gated attention weights, learned from
+from measures of its form and from its wording, as random projections of its words; gated attention weights, learned from
 document labels alone, pool the encodings, and the pooled one is scored.
 """
 
@@ -18,8 +18,8 @@ from . import text as tx
 from .lm import remainder
 
 PASSAGE = 50
-#: Labelled rows that the classifier is fitted on at most.
-TRAIN_ROWS = 6_000
+#: Labelled rows that the classifier is fitted on at most, and bytes of a text that it learns from; longer ones are only scored.
+TRAIN_ROWS, TRAIN_BYTES = 6_000, 1 << 17
 HIDDEN, GATE, STEPS, RATE, DECAY = 16, 8, 400, 0.02, 1e-4
 THRESHOLD = 0.3
 
@@ -46,6 +46,9 @@ for _b in range(256):
     elif _c in "#$%&*@^~+":
         KIND[_b] = 8
 FEATURES = [*_KINDS, "word_length", "long_words", "short_words", "bare_marks", "seen_words", "seen_runs", "line_ends", "size"]
+#: Fixed random directions that the words of a passage are projected on, by their hashes.
+WORDING = 8
+FEATURES += [f"wording_{_k}" for _k in range(WORDING)]
 
 
 def passages(w: tx.Words) -> tuple[np.ndarray, np.ndarray]:
@@ -84,6 +87,10 @@ def passages(w: tx.Words) -> tuple[np.ndarray, np.ndarray]:
         last = np.append(firsts[1:], len(size)) - 1
         x[row, 16] = (lines[w.ends[last]] - lines[w.starts[firsts]]) / words
         x[row, 17] = words / PASSAGE
+        bits = tx.mix(tx.words(w.data, w.bounds, 0, len(w.bounds) - 1, tx.LOWER).hashes())
+        for k in range(WORDING):
+            sign = (bits >> np.uint64(k) & np.uint64(1)).astype(float) * 2 - 1
+            x[row, 18 + k] = np.add.reduceat(sign, firsts) / np.sqrt(words)
     return x, of
 
 
@@ -163,10 +170,10 @@ def _measure(batches):
 
 
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", folds: int = 5, rows: int = TRAIN_ROWS) -> Pooling:
-    """Fits on at most ``rows`` labelled documents whose crc32(id) modulo ``folds`` is not 0, in a fixed pseudo-random order."""
+    """Fits on at most ``rows`` labelled documents of at most ``TRAIN_BYTES`` whose crc32(id) modulo ``folds`` is not 0, in a fixed pseudo-random order."""
     y = labels.filter(F.col(label_col).isin(0, 1) & (remainder(id_col, folds) != 0)).groupBy(F.col(id_col).cast("long").alias("i")).agg(F.max(label_col).cast("int").alias("label"))
     chosen = y.orderBy(F.xxhash64("i")).limit(rows)
-    met = docs.select(F.col(id_col).cast("long").alias("i"), F.col(text_col).alias("body")).join(F.broadcast(chosen), "i")
+    met = docs.select(F.col(id_col).cast("long").alias("i"), F.col(text_col).alias("body")).filter(F.coalesce(F.octet_length("body"), F.lit(0)) <= TRAIN_BYTES).join(F.broadcast(chosen), "i")
     got = met.select("body", "label").mapInArrow(_measure, MEASURED).toArrow()
     lists = got.column("x").combine_chunks()
     if isinstance(lists, pa.ChunkedArray):

@@ -363,6 +363,26 @@ def test_quality(spark, docs, empty, small):
     assert {r.score for r in quality.classify(docs, labels.limit(0)).collect()} == {0.5} and quality.classify(empty, labels).count() == 0
 
 
+def test_quality_on_held_out_labels_alone(spark):
+    """Only rows that nothing was learnt from: their order by score and the predictions."""
+    d, labels = (spark.read.parquet(f"{SF.replace('0.001', '0.01')}/{t}.parquet") for t in ("documents", "labels"))
+    rows = quality.classify(d, labels).filter("held_out").join(labels, "doc_id").collect()
+    good, bad = ([r.score for r in rows if r.quality == k] for k in (1, 0))
+    assert len(good) > 20 and len(bad) > 5
+    assert sum(g > b for g in good for b in bad) >= 0.95 * len(good) * len(bad)
+    assert sum(r.predicted == r.quality for r in rows) >= 0.93 * len(rows)
+
+
+def test_wording_reaches_the_classifier():
+    import pyarrow as pa
+
+    from onepass.llm import text
+
+    (one,), (two,), (same,) = (list(text.each_chunk(pa.array([t]))) for t in ("alpha beta gamma", "delta zetas kappa", "Alpha BETA gamma"))
+    (x, _), (y, _), (z, _) = map(quality.passages, (one, two, same))
+    assert (x[0, 18:] != y[0, 18:]).any() and (x[0, 18:] == z[0, 18:]).all() and len(quality.FEATURES) == x.shape[1]
+
+
 def test_pooling_gradient():
     import numpy as np
 
@@ -505,6 +525,13 @@ def test_warc(spark, empty):
     assert warc.archive_and_read(df, min_bytes=9).filter("record_type = 'revisit'").count() == 0
 
 
+def test_a_large_archive_is_read_in_pieces(monkeypatch):
+    monkeypatch.setattr(warc, "PIECE", 7)
+    recs = [warc.member(warc.record("resource", f"u{i}", bytes(range(256)) * (i * 40), {})) for i in range(6)]
+    found = list(warc.read(b"".join(recs)))
+    assert [r.length for r in found] == list(map(len, recs)) and [len(r.block) for r in found] == [256 * i * 40 for i in range(6)]
+
+
 def test_salvage():
     recs = [warc.record("resource", f"u{i}", b"body%d" % i * 50, {}) for i in range(6)]
     for parts in ([warc.member(r) for r in recs], recs):
