@@ -502,6 +502,109 @@ def test_mix_of_extreme_sources(spark):
         assert got == want
 
 
+def plain_leaks(texts, items):
+    """Ids of the items that each text holds, by aligning every text with every item at every shift; no seeds."""
+    import numpy as np
+
+    from onepass.llm import text as tx
+
+    def tokens(t):
+        (w,) = list(tx.each_chunk(decontaminate.lowered(pa.array([t], pa.string())), tx.ALNUM_LOWER, 1 << 40))
+        return w.hashes()
+
+    bench = [(i, tokens(t)) for i, t in items]
+    out = []
+    for t in texts:
+        d, hit = tokens(t), set()
+        order = np.argsort(d, kind="stable")
+        for i, w in bench:
+            if not len(w) or not len(d):
+                continue
+            lo, hi = np.searchsorted(d[order], w, "left"), np.searchsorted(d[order], w, "right")
+            at = np.concatenate([order[a:b] - k for k, (a, b) in enumerate(zip(lo, hi))])
+            shifts, n = np.unique(at, return_counts=True)
+            if len(w) < decontaminate.SPAN:
+                found = any(k == len(w) for k in n)
+            else:
+                found = any(decontaminate.overlap(d, w, int(s)) for s in shifts[n >= min(decontaminate.LEAST, len(w))])
+            if found:
+                hit.add(i)
+        out.append(sorted(hit))
+    return out
+
+
+def test_decontamination_against_all_alignments(spark, small):
+    """Random stretches of items with random substitutions, and the given tables: seeds miss nothing, on either route."""
+    rng = __import__("random").Random(9)
+    given = [(r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
+    items = given + [(1000 + k, " ".join(f"b{k}_{j}" for j in range(rng.choice([5, 11, 12, 14, 20, 30, 60])))) for k in range(30)]
+    texts = []
+    for _ in range(400):
+        w = rng.choice(items)[1].split()
+        a = rng.randrange(max(1, len(w) - 8))
+        w = w[a : rng.randint(a + 1, len(w))] if rng.random() < 0.5 else w
+        share = rng.choice([0, 0.05, 0.1, 0.2, 0.25])
+        w = [f"z{rng.random()}" if rng.random() < share else x for x in w]
+        texts.append(" ".join(["before"] * rng.randint(0, 30) + w + ["after"] * rng.randint(0, 30)))
+    texts += [r.text for r in small.collect()]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(2)
+    want = dict(enumerate(plain_leaks([t or "" for t in texts], items)))
+    assert sum(map(bool, want.values())) > 100
+    for limit in (10**6, 0):
+        got = {r.doc_id: sorted(r.items) for r in decontaminate.find_leaks(df, bench, broadcast_words=limit).collect()}
+        assert got == want
+
+
+def test_each_stage_of_the_pipeline_against_a_plain_version(spark):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    bench = [(r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
+    tables, before = Tables(spark), {r.doc_id: r for r in docs.collect()}
+    stages = dict(corpus_pipeline.STAGES)
+    assert [n for n, _ in corpus_pipeline.STAGES] == ["language ID", "near duplicates", "benchmark decontamination", "secret scan", "mixing"]
+
+    def after(name):
+        nonlocal docs
+        docs = tables.save(stages[name](spark, docs, SF))
+        return {r.doc_id: r for r in docs.collect()}
+
+    now = after("language ID")
+    assert now == {i: r for i, r in before.items() if any(map(str.isalpha, r.text or ""))}
+    before, kept = now, components([(i, r.text) for i, r in now.items()])
+    now = after("near duplicates")
+    assert now == {i: before[i] for i, n, c, keeps in kept if keeps or not n}
+    before = now
+    now = after("benchmark decontamination")
+    assert now == {i: r for (i, r), hit in zip(before.items(), plain_leaks([r.text or "" for r in before.values()], bench)) if not hit}
+    before = now
+    now = after("secret scan")
+    assert set(now) == set(before) and docs.columns == list(corpus_pipeline.COLUMNS)
+    for i, r in now.items():
+        assert not plain_spans(r.text or "") and (plain_spans(before[i].text or "") or "[SECRET]" in (r.text or "") or r == before[i])
+        assert r.n_chars == len(r.text or "") or r.text == before[i].text
+    before = now
+    now = after("mixing")
+    import duckdb
+    import pandas as pd
+
+    con = duckdb.connect()
+    con.register("documents", pd.DataFrame([r.asDict() for r in before.values()]))
+    want = {r[0]: r[1:] for r in con.execute(f"SELECT doc_id, size, source_size, round(target, 6), taken FROM ({fair_mix.ORACLE}) WHERE taken > 0").fetchall()}
+    assert {i: (r.size, r.source_size, round(r.target, 6), r.taken) for i, r in now.items()} == want
+    assert all(now[i].text == before[i].text for i in now)
+    assert sorted(r.doc_id for r in corpus_pipeline.run(spark, SF).collect()) == sorted(now)
+
+
+def test_pipeline_of_an_empty_table(spark, tmp_path):
+    import corpus_pipeline
+
+    spark.read.parquet(f"{SF}/documents.parquet").limit(0).write.parquet(f"{tmp_path}/documents.parquet")
+    spark.read.parquet(f"{SF}/benchmark.parquet").write.parquet(f"{tmp_path}/benchmark.parquet")
+    assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
+
+
 def test_phrases_of_the_cross_parsing():
     import numpy as np
 
