@@ -74,11 +74,12 @@ class _Names:
 _MERGE = {"sum": "sum", "count": "sum", "min": "min", "max": "max"}
 
 
-def lower(df: DataFrame, lv: Levels, combine: bool = False) -> DataFrame:
+def lower(df: DataFrame, lv: Levels, combine: bool | None = None) -> DataFrame:
     """``combine``: aggregate by partition and segment columns before the exchange on the partition columns.
 
     That costs a second, smaller exchange, and pays where segments are few
     against rows or one group is very large; without it rows cross uncombined.
+    None leaves the choice to a sample.
     """
     levels = {b.level for b in lv.branches}
     every = list(dict.fromkeys(c for b in lv.branches for e in _exprs(b) for c in cells(e)))
@@ -171,6 +172,8 @@ def _seg_frame(df: DataFrame, lv: Levels, every: list[Cell], names: _Names, leve
     aggs = {names.name(c): agg_column(c.fn, names.value(c)) for c in every if c.level == "seg"}
     partial = {c: f"__part_{k}" for k, c in enumerate(c for c in every if c.level == "group" and c.over == "row")}
     aggs |= {n: agg_column(c.fn, names.value(c)) for c, n in partial.items()}
+    if combine is None:
+        combine = not small_groups(df, (*lv.part, *lv.by))
     rows = exchanged(df, lv, not combine)
     keys = [*lv.part, *lv.by]
     frame = rows.groupBy(*keys).agg(*(v.alias(k) for k, v in aggs.items())) if aggs else rows.select(*keys).distinct()

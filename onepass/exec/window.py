@@ -4,6 +4,11 @@ A flag's value before a row is what the last row that set or cleared it left,
 which a window over all earlier rows finds; a break shuts out the rows after the
 first at which it fires.  Programs with cells, remembered rows or two passes are
 not of this class.
+
+``chunks`` splits every group into ranges of its first sort column, each a
+window of its own: what a chunk does to the flags (set, cleared or left) is one
+small row, a window over these rows says how each chunk begins, and joining that
+back stitches the chunks, so that no group, however large, is in one task.
 """
 
 from __future__ import annotations
@@ -51,8 +56,28 @@ def row_filter(p: Program) -> Expr:
     return TRUE if TRUE in parts else any_of(parts)
 
 
-def lower(df: DataFrame, p: Program, unique: bool = False) -> DataFrame:
-    """``unique``: rows of a group that tie in the sort order, which the program was told not to expect, fail the query."""
+def _position(df: DataFrame, name: str) -> Column:
+    """A sort column as a number, for equal ranges of it."""
+    kind = dict(df.dtypes)[name]
+    if kind.startswith("timestamp"):
+        return F.unix_micros(F.col(name).cast("timestamp")).cast("double")
+    if kind in ("tinyint", "smallint", "int", "bigint", "float", "double") or kind.startswith("decimal"):
+        return F.col(name).cast("double")
+    raise ValueError(f"no ranges of type {kind}")
+
+
+def _latest(change: Column, sort: tuple[tuple[str, str], ...]) -> Column:
+    """The last change of a chunk in the sort order: the greatest row, where falling columns are turned round by taking the least."""
+    keys = F.struct(*(F.struct(F.col(c).isNotNull(), F.col(c)) for c, _ in sort))
+    return F.max_by(change, keys) if all(d == "asc" for _, d in sort) else F.min_by(change, keys)
+
+
+def lower(df: DataFrame, p: Program, unique: bool = False, chunks: int = 1) -> DataFrame:
+    """``unique``: rows of a group that tie in the sort order, which the program was told not to expect, fail the query.
+
+    With ``chunks`` above 1, rows whose first sort column is NULL are a chunk of
+    their own at the end where NULLs sort, and equal values are in one chunk.
+    """
     if not fits(p):
         raise ValueError("not a flag program")
     cmds = p.passes[0].cmds
@@ -61,11 +86,23 @@ def lower(df: DataFrame, p: Program, unique: bool = False) -> DataFrame:
     if keep != TRUE:
         rows = rows.filter(to_column(keep))
     order = [F.col(c).asc() if d == "asc" else F.col(c).desc() for c, d in p.sort]
+    part = list(p.part)
+    if chunks > 1 and p.sort:
+        if len({d for _, d in p.sort}) > 1:
+            raise ValueError("chunks need sort columns of one direction")
+        name, direction = p.sort[0]
+        at = _position(rows, name)
+        lo, hi = rows.agg(F.min(at), F.max(at)).first()
+        width = ((hi or 0.0) - (lo or 0.0)) / chunks or 1.0
+        chunk = F.coalesce(F.least(F.floor((at - F.lit(lo or 0.0)) / width), F.lit(chunks - 1)), F.lit(-1))
+        rows = rows.withColumn("__chunk", chunk if direction == "asc" else -chunk)
+        part.append("__chunk")
+    stitched = part != list(p.part)
     if unique and order:
         here = F.struct(*(F.col(c) for c, _ in p.sort))
-        tied = F.lag(here).over(Window.partitionBy(*p.part).orderBy(*order)).eqNullSafe(here)
+        tied = F.lag(here).over(Window.partitionBy(*part).orderBy(*order)).eqNullSafe(here)
         rows = rows.withColumn("__tied", tied).filter(F.assert_true(~F.col("__tied"), F.lit("rows tie in columns that were declared unique")).isNull())
-    earlier = Window.partitionBy(*p.part).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+    earlier = Window.partitionBy(*part).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
     changes: dict[int, list[tuple[int, Expr, bool]]] = {i: [] for i in range(p.n_flags)}
     for k, c in enumerate(cmds):
         for a in c.actions:
@@ -82,7 +119,16 @@ def lower(df: DataFrame, p: Program, unique: bool = False) -> DataFrame:
 
     for i in range(p.n_flags):
         change = last_change(i, len(cmds))
-        value = F.lit(False) if change is None else F.coalesce(F.last(change, ignorenulls=True).over(earlier), F.lit(False))
+        before = F.lit(False)
+        if stitched and change is not None:
+            # Structs keep the order of rows through a grouping, which combines before its exchange.
+            moved = rows.filter(change.isNotNull()).groupBy(*part).agg(_latest(change, p.sort).alias("__end"))
+            began = Window.partitionBy(*p.part).orderBy("__chunk").rowsBetween(Window.unboundedPreceding, -1)
+            ends = rows.groupBy(*part).agg(F.max(F.lit(True)).alias("__there")).unionByName(moved, allowMissingColumns=True).groupBy(*part).agg(F.max("__end").alias("__end"))
+            begins = ends.select(*(F.col(c).alias(f"__of_{c}") for c in part), F.coalesce(F.last("__end", ignorenulls=True).over(began), F.lit(False)).alias(f"__begin{i}"))
+            rows = rows.join(begins, [F.col(c).eqNullSafe(F.col(f"__of_{c}")) for c in part]).drop(*(f"__of_{c}" for c in part))
+            before = F.col(f"__begin{i}")
+        value = F.lit(False) if change is None else F.coalesce(F.last(change, ignorenulls=True).over(earlier), before)
         rows = rows.withColumn(f"__flag{i}", value)
 
     def guard(k: int, g: Expr) -> Column:
@@ -99,7 +145,14 @@ def lower(df: DataFrame, p: Program, unique: bool = False) -> DataFrame:
         fired = F.lit(False)
         for k, c in stops:
             fired = fired | F.coalesce(guard(k, c.guard), F.lit(False))
-        rows = rows.withColumn("__stopped", F.coalesce(F.max(fired).over(earlier), F.lit(False))).filter(~F.col("__stopped"))
+        stopped = F.coalesce(F.max(fired).over(earlier), F.lit(False))
+        if stitched:
+            whole = Window.partitionBy(*p.part).orderBy("__chunk").rowsBetween(Window.unboundedPreceding, -1)
+            fires = rows.withColumn("__fired", F.coalesce(fired, F.lit(False))).groupBy(*part).agg(F.max("__fired").alias("__end"))
+            shut = fires.select(*(F.col(c).alias(f"__of_{c}") for c in part), F.coalesce(F.max("__end").over(whole), F.lit(False)).alias("__shut"))
+            rows = rows.join(shut, [F.col(c).eqNullSafe(F.col(f"__of_{c}")) for c in part]).drop(*(f"__of_{c}" for c in part))
+            stopped = stopped | F.col("__shut")
+        rows = rows.withColumn("__stopped", stopped).filter(~F.col("__stopped"))
     found = []
     for k, c in enumerate(cmds):
         for a in c.actions:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from . import api, workloads
 from .compose import fuse
-from .exec import arrow, naive
+from .exec import arrow, naive, window
 from .rel.expr import col
 from .rel.to_spark import to_spark
 from .synth import cegis, check
@@ -35,7 +35,7 @@ def outcome(w: workloads.Workload, prefer_search: bool = False) -> api.Outcome:
     return _known[key]
 
 
-def optimised(w: workloads.Workload, backend: str = "auto", prefer_search: bool = False, combine: bool = False) -> Query:
+def optimised(w: workloads.Workload, backend: str = "auto", prefer_search: bool = False, combine: bool | None = False) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         o, df = outcome(w, prefer_search), w.frame(spark, sf_dir)
         return api.lower(o, df, w.rel, backend, combine, w.unique) if o.status == "optimised" else to_spark(w.rel, df)
@@ -43,6 +43,16 @@ def optimised(w: workloads.Workload, backend: str = "auto", prefer_search: bool
     return run
 
 
+def chunked(w: workloads.Workload, chunks: int) -> Query:
+    """A flag program over ranges of its sort column, stitched."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        df = w.frame(spark, sf_dir)
+        return window.lower(df, outcome(w, True).program, bool(w.unique), chunks).select(*w.rel.cols)
+
+    return run
+
+
 def given(w: workloads.Workload, p: Program) -> Query:
     """A program that was written by hand, once verified against its query."""
 
@@ -98,6 +108,7 @@ def queries() -> dict[str, Query]:
     q["w1f"] = given(w["w1f"], last_view_within(3 * 86_400_000_000))
     for n in FLAGS:
         q[f"{n}_window"] = optimised(w[n], "window", True)
+        q[f"{n}_chunked"] = chunked(w[n], 16)
     for n in SEARCHED:
         q[f"{n}_search"] = optimised(w[n], "arrow", True)
     for n in FOLDS:

@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from ..functions.columns import cents
 from ..rel.expr import col
 from ..sources import io
 from ..udo.ir import Emit, Guarded, Machine, Pass, Program, SetFlag, flag, order_key
@@ -24,7 +25,7 @@ def replay(spark: SparkSession, sf_dir: str, late: bool = False, flush: bool = F
     ``late``: then the first span once more, long behind the watermark.
     ``flush``: at last two single rows of user -1, far ahead, which move the watermark past all others.
     """
-    e = io.read(spark, sf_dir, "events").select(F.col("user_id").alias("u"), F.col("ts").cast("timestamp").alias("ts"), F.col("event_type").alias("ty"), F.round(F.col("value") * 100).cast("bigint").alias("c"))
+    e = io.read(spark, sf_dir, "events").select(F.col("user_id").alias("u"), F.col("ts").cast("timestamp").alias("ts"), F.col("event_type").alias("ty"), cents("value").alias("c"))
     path = io.scratch(spark, "events-slices")
     lo, hi = e.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts"))).first()
     step = ((hi or 0) - (lo or 0)) // SLICES + 1

@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .functions.columns import group_sample, micros
 from .operators import aggregates, joins
 from .rel.expr import col
 from .rel.ir import Scan, tagged_union
@@ -177,7 +178,7 @@ entry("join_theta", "SELECT a.s_suppkey AS a, b.n_nationkey AS b FROM supplier a
 
 
 def _timed(s, d, ty):
-    return ev(s, d).filter(F.col("ty") == ty).select("u", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"), "c")
+    return ev(s, d).filter(F.col("ty") == ty).select("u", micros("ts").alias("us"), "c")
 
 
 _DAY = 86_400_000_000
@@ -286,8 +287,8 @@ for _n, _e, _q in (
     ("total", lambda: F.sum("c").over(Window.partitionBy("u")), "CAST(sum(c) OVER (PARTITION BY u) AS BIGINT)"),
 ):
     _simple(f"win_{_n}", ev, lambda x, e=_e: x.select("u", "ts", e().alias("v")), f"SELECT u, ts, {_q} AS v FROM ev")
-_simple("win_range_interval", lambda s, d: ev(s, d).withColumn("us", F.unix_micros(F.col("ts").cast("timestamp"))), lambda x: x.select("u", "us", F.count("*").over(Window.partitionBy("u").orderBy("us").rangeBetween(-_DAY, 0)).alias("v")), f"SELECT u, epoch_us(ts) AS us, count(*) OVER (PARTITION BY u ORDER BY epoch_us(ts) RANGE BETWEEN {_DAY} PRECEDING AND CURRENT ROW) AS v FROM ev")
-_simple("win_sessionize", lambda s, d: ev(s, d).withColumn("us", F.unix_micros(F.col("ts").cast("timestamp"))), lambda x: aggregates.segments(x, ["u"], [F.col("us")], F.coalesce(F.col("us") - F.lag("us").over(Window.partitionBy("u").orderBy("us")) > _DAY, F.lit(False)), "v").select("u", "us", "v"), f"SELECT u, us, CAST(1 + sum(gap) OVER (PARTITION BY u ORDER BY us ROWS UNBOUNDED PRECEDING) AS BIGINT) AS v FROM (SELECT u, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY u ORDER BY ts) > {_DAY} THEN 1 ELSE 0 END AS gap FROM ev)")
+_simple("win_range_interval", lambda s, d: ev(s, d).withColumn("us", micros("ts")), lambda x: x.select("u", "us", F.count("*").over(Window.partitionBy("u").orderBy("us").rangeBetween(-_DAY, 0)).alias("v")), f"SELECT u, epoch_us(ts) AS us, count(*) OVER (PARTITION BY u ORDER BY epoch_us(ts) RANGE BETWEEN {_DAY} PRECEDING AND CURRENT ROW) AS v FROM ev")
+_simple("win_sessionize", lambda s, d: ev(s, d).withColumn("us", micros("ts")), lambda x: aggregates.segments(x, ["u"], [F.col("us")], F.coalesce(F.col("us") - F.lag("us").over(Window.partitionBy("u").orderBy("us")) > _DAY, F.lit(False)), "v").select("u", "us", "v"), f"SELECT u, us, CAST(1 + sum(gap) OVER (PARTITION BY u ORDER BY us ROWS UNBOUNDED PRECEDING) AS BIGINT) AS v FROM (SELECT u, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY u ORDER BY ts) > {_DAY} THEN 1 ELSE 0 END AS gap FROM ev)")
 _simple("win_segment", ev, lambda x: aggregates.segments(x, ["u"], [F.col("ts")], F.coalesce(F.col("ty") != F.lag("ty").over(_seq()), F.lit(False)), "v").select("u", "ts", "v"), "SELECT u, ts, CAST(1 + sum(gap) OVER (PARTITION BY u ORDER BY ts ROWS UNBOUNDED PRECEDING) AS BIGINT) AS v FROM (SELECT u, ts, CASE WHEN ty <> lag(ty) OVER (PARTITION BY u ORDER BY ts) THEN 1 ELSE 0 END AS gap FROM ev)")
 
 # Sorting, limits, sets.
@@ -344,7 +345,7 @@ for _n, _e, _q in (
     ("fn_date_add", lambda: F.date_add(F.col("od").cast("date"), 30), "CAST(CAST(od AS DATE) + INTERVAL 30 DAY AS DATE)"),
     ("fn_extract", lambda: (F.year("od") * 100 + F.month("od")).cast("bigint"), "year(od) * 100 + month(od)"),
     ("fn_format", lambda: F.date_format("od", "yyyy/MM/dd"), "strftime(od, '%Y/%m/%d')"),
-    ("fn_epoch", lambda: F.unix_micros(F.col("od").cast("timestamp")), "epoch_us(od)"),
+    ("fn_epoch", lambda: micros("od"), "epoch_us(od)"),
 ):
     _simple(_n, orders, lambda x, e=_e: x.select("ok", e().alias("v")), f"SELECT ok, {_q} AS v FROM o")
 for _n, _e, _q in (
@@ -392,7 +393,7 @@ _simple("stack", li, lambda x: x.selectExpr("ok", "stack(2, 'q', q, 'ln', ln) as
 _simple("sample_bernoulli", ev, lambda x: x.sample(0.1, seed=7), None)
 _simple("set_tagged_union", ev, lambda x: _tagged(x), "SELECT source_tag, u, views, spent FROM (SELECT 'v' AS source_tag, u, count(*) AS views, CAST(NULL AS BIGINT) AS spent FROM ev WHERE ty = 'view' GROUP BY u UNION ALL SELECT 'p', u, NULL, CAST(sum(c) AS BIGINT) FROM ev WHERE ty = 'purchase' GROUP BY u)")
 _simple("rel_union_distinct", ev, lambda x: _distinct_union(x), "SELECT u, ty FROM ev WHERE c > 30000 UNION SELECT u, ty FROM ev WHERE ty = 'view'")
-_simple("sample_groups", ev, lambda x: x.filter(F.pmod(F.xxhash64("u"), F.lit(10)) < 2), None)
+_simple("sample_groups", ev, lambda x: x.filter(group_sample(["u"], 10, 2)), None)
 
 # Functions in Python.
 _cents = T.StructType([T.StructField("ok", T.LongType()), T.StructField("v", T.LongType())])

@@ -121,3 +121,39 @@ def test_unsupported_expressions_and_functions():
     assert not candidates.supported(BIG)
     assert candidates.supported(s.where(Expr("like", (col("a"), col("m"))))) == ["the operator like is not of the language"]
     assert candidates.supported(Group(s, ("a",), (Agg("x", "median", col("m")),))) == ["the function median is not of the language"]
+
+
+@pytest.mark.parametrize("name", queries.FLAGS)
+def test_chunks_of_a_group_are_stitched(spark, name):
+    from onepass.exec import window
+
+    w = workloads.WORKLOADS[name]
+    p, df = queries.outcome(w, True).program, w.frame(spark, SF)
+    want = window.lower(df, p)
+    one = df.withColumn(w.rel.cols[0], F.lit(1).cast(dict(df.dtypes)[w.rel.cols[0]])).dropDuplicates([c for c, _ in p.sort])
+    for rows in (df, one, df.filter(F.lit(False))):
+        want = window.lower(rows, p)
+        for chunks in (2, 7, 100):
+            assert same(window.lower(rows, p, chunks=chunks), want)
+
+
+def test_dense_segments_are_combined(spark):
+    from onepass.exec import levels
+    from onepass.synth.deduce import deduce
+
+    s = Scan("s", ("a", "b", "m"))
+    q = s.group(["a", "b"], x=("sum", "m")).group(["a"], n=("count",))
+    dense = spark.range(4000).selectExpr("id % 5 as a", "id % 7 as b", "id as m")
+    sparse = spark.range(4000).selectExpr("id % 50 as a", "id as b", "id as m")
+    assert [metrics.static_exchanges(levels.lower(x, deduce(q, ("a",)))) for x in (dense, sparse)] == [2, 1]
+    for x in (dense, sparse):
+        assert same(levels.lower(x, deduce(q, ("a",))), to_spark(q, x))
+
+
+def test_validation_on_whole_groups_of_a_sample(spark):
+    w = workloads.WORKLOADS["w19"]
+    q = api.optimize(w.rel, w.frame(spark, SF))
+    assert q.validate(["sk", "rf"], 4, 1) == (0, 0)
+    wrong = api.OptimizedQuery(q.df.withColumn("n", F.col("n") + 1), q.original, q.outcomes)
+    missing, extra = wrong.validate(["sk", "rf"], 4, 1)
+    assert 0 < missing == extra < q.original.count()
