@@ -188,7 +188,7 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
     third = TRAIN_BYTES // 3
     size = F.octet_length("body")
     labelled = docs.select(F.col(id_col).alias("i"), F.col(text_col).alias("body"), F.col(lang_col).cast("string").alias("lang")).filter(F.col("lang").isNotNull() & (size > 0) & (remainder("i", folds) != fold))
-    labelled = labelled.select("lang", (size > third).alias("long"), F.xxhash64("i", "body").alias("key"), F.least(size, F.lit(third)).alias("size"), "body")
+    labelled = labelled.select("lang", (size > third).alias("long"), F.xxhash64("i", "body").alias("key"), F.least(size, F.lit(third)).alias("size"), F.substring("body", 1, third).alias("body"))
     # Of many rows, about four times those looked at, by their key, are put in order.
     shares = [(r.lang, r.long, int(min(1.0, 4 * TRAIN_ROWS / r.n) * 1_000_000) + 1) for r in labelled.groupBy("lang", "long").agg(F.count("*").alias("n")).collect()]
     if not shares:
@@ -196,7 +196,7 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
     some = labelled.join(F.broadcast(docs.sparkSession.createDataFrame(shares, "lang string, long boolean, share int")), ["lang", "long"]).filter(F.pmod("key", F.lit(1_000_000)) < F.col("share"))
     each = Window.partitionBy("lang").orderBy("long", "key")
     before = F.coalesce(F.sum(F.col("size") + 1).over(each.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    some = some.select("lang", F.row_number().over(each).alias("n"), before.alias("before"), F.substring("body", 1, third).alias("body")).filter((F.col("n") <= TRAIN_ROWS) & (F.col("before") <= TRAIN_BYTES))
+    some = some.select("lang", F.row_number().over(each).alias("n"), before.alias("before"), "body").filter((F.col("n") <= TRAIN_ROWS) & (F.col("before") <= TRAIN_BYTES))
     texts: dict[str, list[bytes]] = {}
     for r in sorted(some.select("lang", "n", "body").collect(), key=lambda r: (r.lang, r.n)):
         texts.setdefault(r.lang, []).append(r.body.encode()[:third])
