@@ -53,11 +53,11 @@ def prepare(df: DataFrame, p: Program, read: set[str] | None = None) -> DataFram
 
 
 def untied(rows, sort: tuple[tuple[str, str], ...]):
-    """``rows`` as they are; neighbours that tie in the sort order fail."""
+    """``rows`` as they are; neighbours that tie in the sort order, and rows that lack a value of it, fail."""
     before = None
     for r in rows:
         here = tuple(r[c] for c, _ in sort)
-        if before == here:
+        if before == here or None in here:
             raise ValueError("rows tie in columns that were declared unique")
         before = here
         yield r

@@ -73,7 +73,7 @@ def _latest(change: Column, sort: tuple[tuple[str, str], ...]) -> Column:
 
 
 def lower(df: DataFrame, p: Program, unique: bool = False, chunks: int = 1) -> DataFrame:
-    """``unique``: rows of a group that tie in the sort order, which the program was told not to expect, fail the query.
+    """``unique``: rows of a group that tie in the sort order or lack a value of it, which the program was told not to expect, fail the query.
 
     With ``chunks`` above 1, rows whose first sort column is NULL are a chunk of
     their own at the end where NULLs sort, and equal values are in one chunk.
@@ -99,9 +99,11 @@ def lower(df: DataFrame, p: Program, unique: bool = False, chunks: int = 1) -> D
         part.append("__chunk")
     stitched = part != list(p.part)
     if unique and order:
-        here = F.struct(*(F.col(c) for c, _ in p.sort))
-        tied = F.lag(here).over(Window.partitionBy(*part).orderBy(*order)).eqNullSafe(here)
-        rows = rows.withColumn("__tied", tied).filter(F.assert_true(~F.col("__tied"), F.lit("rows tie in columns that were declared unique")).isNull())
+        here = F.col(p.sort[0][0]) if len(p.sort) == 1 else F.struct(*(F.col(c) for c, _ in p.sort))
+        tied = F.lag(here).over(Window.partitionBy(*part).orderBy(*order)) == here
+        for c, _ in p.sort:  # unique columns have no NULL
+            tied = F.col(c).isNull() | tied
+        rows = rows.withColumn("__tied", tied)
     earlier = Window.partitionBy(*part).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
     changes: dict[int, list[tuple[int, Expr, bool]]] = {i: [] for i in range(p.n_flags)}
     for k, c in enumerate(cmds):
@@ -131,6 +133,10 @@ def lower(df: DataFrame, p: Program, unique: bool = False, chunks: int = 1) -> D
         value = F.lit(False) if change is None else F.coalesce(F.last(change, ignorenulls=True).over(earlier), before)
         rows = rows.withColumn(f"__flag{i}", value)
 
+    if unique and order:
+        # After the flags, so that one pass over the sorted rows serves both.
+        rows = rows.filter(F.assert_true(~F.coalesce("__tied", F.lit(False)), F.lit("rows tie in columns that were declared unique")).isNull())
+
     def guard(k: int, g: Expr) -> Column:
         def name(e: Expr) -> Column:
             if e.op == "col":

@@ -94,6 +94,8 @@ def test_ties_in_unique_columns_fail_the_query(spark, backend):
     assert api.lower(o, ok, w.rel, backend, unique=w.unique).count() == 1
     with pytest.raises(Exception, match="declared unique"):
         api.lower(o, ok.union(ok), w.rel, backend, unique=w.unique).collect()
+    with pytest.raises(Exception, match="declared unique"):
+        api.lower(o, ok.withColumn("ts", F.lit(None).cast("timestamp_ntz")), w.rel, backend, unique=w.unique).collect()
     assert rows and api.lower(o, ok.filter(F.lit(False)), w.rel, backend, unique=w.unique).count() == 0
 
 
