@@ -151,13 +151,13 @@ def _letters(data: np.ndarray, at: np.ndarray) -> np.ndarray:
     return has
 
 
-def _identify(shared, names: list[str]):
+def _identify(shared, names: list[str], first: int):
     def run(batches):
         parser = shared.value
         langs = np.array([*parser.langs, "und"], object)
         for b in batches:
             data, offsets = tx.utf8(b.column(1))
-            for i, j in tx.chunks(offsets, 4 << 20):
+            for i, j in tx.chunks(offsets, 1 << 20):
                 piece = data[offsets[i] : offsets[j]]
                 at = offsets[i : j + 1] - offsets[i]
                 letters = _letters(piece, at)
@@ -171,7 +171,7 @@ def _identify(shared, names: list[str]):
                 else:
                     total, best, score = np.zeros((j - i, 0), np.int64), np.zeros(j - i, np.int64), np.zeros(j - i)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, total.size + 1, max(1, total.shape[1]), dtype=np.int32) if total.size else np.zeros(j - i + 1, np.int32)), pa.array(total.ravel()))
-                carried = [b.column(k).slice(i, j - i) for k in range(2, b.num_columns)]
+                carried = [b.column(k).slice(i, j - i) for k in range(first, b.num_columns)]
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array(langs[best], pa.string()), pa.array(score), lists, *carried], names=["doc_id", "lang_pred", "score", "phrases", *names])
 
     return run
@@ -216,10 +216,13 @@ def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", la
     """
     parser = parser or train(docs, id_col, text_col, lang_col, folds, fold)
     shared = docs.sparkSession.sparkContext.broadcast(parser)
-    more = [F.col(c).alias(f"carried_{c}") for c in carry]
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("body"), *more)
-    names = rows.columns[2:]
-    schema = T.StructType([*T.StructType.fromDDL(PREDICTED).fields, *rows.schema.fields[2:]])
-    out = rows.mapInArrow(_identify(shared, names), schema)
+    # The text goes to the workers once, also where it is to come along.
+    more = [F.col(c).alias(f"carried_{c}") for c in carry if c != text_col]
+    body = f"carried_{text_col}"
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias(body), *more)
+    first = 1 if text_col in carry else 2
+    names = rows.columns[first:]
+    schema = T.StructType([*T.StructType.fromDDL(PREDICTED).fields, *rows.schema.fields[first:]])
+    out = rows.mapInArrow(_identify(shared, names, first), schema)
     held = F.coalesce(remainder("doc_id", folds) == fold, F.lit(False))
     return out.select(F.col("doc_id").alias(id_col), held.alias("held_out"), "lang_pred", "score", "phrases", *names)
