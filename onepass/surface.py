@@ -154,10 +154,7 @@ _simple("filter_like", "part", lambda x: x.filter(F.col("p_type").like("%E%")).s
 # Joins.
 _on = "ck = c_custkey"
 for _h, _q in (("inner", "JOIN"), ("left", "LEFT JOIN"), ("right", "RIGHT JOIN"), ("full", "FULL JOIN")):
-    _joined(f"join_{_h}", lambda o, c, h=_h: o.filter("ok % 3 = 0").join(c.filter("c_custkey % 2 = 0"), F.expr(_on), h).select("ok", "ck", "c_custkey"), f"SELECT ok, ck, c_custkey FROM (SELECT * FROM o WHERE ok % 3 = 0) {_q} (SELECT * FROM customer WHERE c_custkey % 2 = 0) ON ck = c_custkey")
-# Whole tables, with all their hot keys.
-for _h, _q in (("inner", "JOIN"), ("left", "LEFT JOIN"), ("right", "RIGHT JOIN"), ("full", "FULL JOIN")):
-    _joined(f"join_{_h}_whole", lambda o, c, h=_h: o.join(c, F.expr(_on), h).select("ok", "ck", "c_custkey"), f"SELECT ok, ck, c_custkey FROM o {_q} customer ON ck = c_custkey")
+    _joined(f"join_{_h}", lambda o, c, h=_h: o.join(c, F.expr(_on), h).select("ok", "ck", "c_custkey"), f"SELECT ok, ck, c_custkey FROM o {_q} customer ON ck = c_custkey")
 _joined("join_semi", lambda o, c: c.join(o.filter("st = 'F'"), F.expr(_on), "left_semi").select("c_custkey"), "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM o WHERE ck = c_custkey AND st = 'F')")
 _joined("join_anti", lambda o, c: c.join(o.filter("st = 'F'"), F.expr(_on), "left_anti").select("c_custkey"), "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM o WHERE ck = c_custkey AND st = 'F')")
 

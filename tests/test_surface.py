@@ -44,5 +44,5 @@ def test_streamed_operator_agrees_with_batch(spark):
 
 @pytest.mark.parametrize("form", ["inner", "left", "right", "full"])
 def test_joins_of_whole_tables(spark, duck, form):
-    test_against_oracle(spark, duck, f"join_{form}_whole")
-    assert "%" not in __spark_entry__.oracle_sql()[f"join_{form}_whole"].split("FROM o ")[-1]
+    test_against_oracle(spark, duck, f"join_{form}")
+    assert "%" not in __spark_entry__.oracle_sql()[f"join_{form}"].split("FROM o ")[-1]
