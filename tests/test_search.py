@@ -159,3 +159,24 @@ def test_validation_on_whole_groups_of_a_sample(spark):
     wrong = api.OptimizedQuery(q.df.withColumn("n", F.col("n") + 1), q.original, q.outcomes)
     missing, extra = wrong.validate(["sk", "rf"], 4, 1)
     assert 0 < missing == extra < q.original.count()
+
+
+@pytest.mark.parametrize("x", [1, 2, 5, 0.5, 1000, "F", ""])
+def test_comparisons_by_order_are_told_apart(x):
+    """Inputs lie below, at and above each literal, of whatever type and size."""
+    m, s = col("m"), Scan("s", ("a", "m"))
+    forms = [m > x, m >= x, m < x, m <= x, m.eq(x), m.ne(x)]
+    rows = [Program(("a",), (), (Pass((Guarded(f, (Emit((("a", col("a")), ("m", m))),)),)),), (), 0, ("a", "m")) for f in forms]
+    for k, f in enumerate(forms):
+        told = [j for j, p in enumerate(rows) if check.verify(p, s.where(f)).ok]
+        # No text is below the empty one; of equalities, any other value will do.
+        assert k in told and (told == [k] or x == "")
+
+
+def test_regions_between_literals():
+    s = Scan("s", ("a", "m"))
+    three = s.where((col("m") > 10) & (col("m") < 100) | (col("m") >= 1000))
+    values = check.domain(three, s.cols, ("a",)).values["m"]
+    for lo, hi in ((None, 10), (10, 100), (100, 1000), (1000, None)):
+        assert any((lo is None or v > lo) and (hi is None or v < hi) for v in values if v is not None)
+    assert {10, 100, 1000, None} <= set(values)
