@@ -46,3 +46,7 @@ def test_streamed_operator_agrees_with_batch(spark):
 def test_joins_of_whole_tables(spark, duck, form):
     test_against_oracle(spark, duck, f"join_{form}")
     assert "%" not in __spark_entry__.oracle_sql()[f"join_{form}"].split("FROM o ")[-1]
+
+
+def test_ablation_comes_out_as_in_its_sql(spark, duck):
+    test_against_oracle(spark, duck, "opo_ablation")
