@@ -50,3 +50,14 @@ def test_joins_of_whole_tables(spark, duck, form):
 
 def test_ablation_comes_out_as_in_its_sql(spark, duck):
     test_against_oracle(spark, duck, "opo_ablation")
+
+
+ANALYSES = ["an_candidates"]
+
+
+@pytest.mark.parametrize("name", ANALYSES)
+def test_analyses_read_the_tables(spark, duck, name):
+    df = __spark_entry__.queries()[name](spark, SF)
+    assert {os.path.basename(f) for f in df.inputFiles()} >= {"events.parquet", "lineitem.parquet", "orders.parquet", "conversations.parquet", "documents.parquet", "labels.parquet"}
+    if name in __spark_entry__.oracle_sql():
+        test_against_oracle(spark, duck, name)
