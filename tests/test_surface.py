@@ -52,7 +52,7 @@ def test_ablation_comes_out_as_in_its_sql(spark, duck):
     test_against_oracle(spark, duck, "opo_ablation")
 
 
-ANALYSES = ["an_candidates"]
+ANALYSES = ["an_candidates", "an_dominance"]
 
 
 @pytest.mark.parametrize("name", ANALYSES)
@@ -61,3 +61,11 @@ def test_analyses_read_the_tables(spark, duck, name):
     assert {os.path.basename(f) for f in df.inputFiles()} >= {"events.parquet", "lineitem.parquet", "orders.parquet", "conversations.parquet", "documents.parquet", "labels.parquet"}
     if name in __spark_entry__.oracle_sql():
         test_against_oracle(spark, duck, name)
+
+
+def test_dominance_counts_the_rows_of_all_scans(spark, duck):
+    got = {r.w: r.scanned for r in __spark_entry__.queries()["an_dominance"](spark, SF).collect()}
+    events = "SELECT count(*) FILTER (WHERE event_type = '{}') FROM events"
+    views, buys = (duck.execute(events.format(k)).fetchone()[0] for k in ("view", "purchase"))
+    (lines,) = duck.execute("SELECT count(*) FROM lineitem").fetchone()
+    assert got["w15"] == 2 * views and got["w1"] == views + 2 * buys and got["w2"] == 5 * lines and got["w17"] == 2 * lines
