@@ -52,7 +52,7 @@ def test_ablation_comes_out_as_in_its_sql(spark, duck):
     test_against_oracle(spark, duck, "opo_ablation")
 
 
-ANALYSES = ["an_candidates", "an_dominance", "an_groupwise", "an_redundant", "an_split"]
+ANALYSES = ["an_candidates", "an_dominance", "an_groupwise", "an_redundant", "an_split", "an_taint"]
 
 
 @pytest.mark.parametrize("name", ANALYSES)
